@@ -1 +1,8 @@
 """Tuning of matching rules on Spark: similarity functions and thresholds from labelled pairs."""
+
+import sys
+
+from pyspark import cloudpickle
+
+# Functions sent to executors carry their code, so the package need not be installed there.
+cloudpickle.register_pickle_by_value(sys.modules[__name__])
