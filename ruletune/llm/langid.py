@@ -137,11 +137,13 @@ def train(docs: DataFrame, per_lang: int = 4000, seed: int = 17) -> LanguageMode
 
 def identify(docs: DataFrame, model: LanguageModel) -> DataFrame:
     """(doc_id, held_out, lang_pred, score, mixture) for every row of `docs`."""
-    shared = docs.sparkSession.sparkContext.broadcast(model)
+    shared = docs.sparkSession.sparkContext.broadcast((model.langs, model.logp))
 
     def make() -> Callable[..., list]:
+        learned = LanguageModel(*shared.value)
+
         def work(ids, held, texts):
-            made = [shared.value.predict(t) for t in texts.to_pylist()]
+            made = [learned.predict(t) for t in texts.to_pylist()]
             return [ids, held, [m[0] for m in made], [m[1] for m in made], [m[2] for m in made]]
 
         return work

@@ -15,7 +15,7 @@ from __future__ import annotations
 
 import math
 from collections.abc import Callable
-from dataclasses import dataclass
+from dataclasses import astuple, dataclass
 
 from pyspark.sql import DataFrame
 
@@ -91,10 +91,10 @@ class Trie:
 
 def count_tokens(docs: DataFrame, vocabulary: Vocabulary | None = None) -> DataFrame:
     """(doc_id, n_pretokens, n_tokens) for every row of `docs` (doc_id, text)."""
-    shared = docs.sparkSession.sparkContext.broadcast(vocabulary or load())
+    shared = docs.sparkSession.sparkContext.broadcast(astuple(vocabulary or load()))
 
     def make() -> Callable[..., list]:
-        trie = Trie(shared.value)
+        trie = Trie(Vocabulary(*shared.value))
 
         def work(ids, texts):
             pre, tokens = [], []

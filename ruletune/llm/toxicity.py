@@ -17,7 +17,7 @@ import math
 import re
 from collections import Counter
 from collections.abc import Callable
-from dataclasses import dataclass
+from dataclasses import astuple, dataclass
 
 import numpy as np
 import xxhash
@@ -139,7 +139,7 @@ def fit(rows: list[tuple[list[tuple[bytes, int]], int]], base: tuple[int, int])
     return ToxicityModel(tuple(toxic), tuple(ordinary), rest, gain, tuple(scores))
 
 
-def train(docs: DataFrame, labels: DataFrame, per_class: int = 3000, words_each: int = 4000, seed: int = 29) -> ToxicityModel:
+def train(docs: DataFrame, labels: DataFrame, per_class: int = 2000, words_each: int = 4000, seed: int = 29) -> ToxicityModel:
     """Fit on labelled rows of `docs` (doc_id, text) that are not held out.
 
     The bound: `per_class` documents of each label in expectation, `words_each` distinct words of each (the smallest by hash).
@@ -167,16 +167,17 @@ def train(docs: DataFrame, labels: DataFrame, per_class: int = 3000, words_each:
     picked = docs.select("doc_id", "text").join(chosen, "doc_id")
     found = map_columns(picked, ["label", "text"], "label int, sign long, bag array<struct<w: binary, n: int>>", make)
     found = found.groupBy("sign", "label").agg(F.first("bag").alias("bag"))  # near copies share the least shingle hash
-    rows = [([(bytes(x["w"]), x["n"]) for x in r["bag"]], r["label"]) for r in found.toLocalIterator()]
+    one: dict[bytes, bytes] = {}  # equal words share their memory
+    rows = [([(one.setdefault(w := bytes(x["w"]), w), x["n"]) for x in r["bag"]], r["label"]) for r in found.toLocalIterator()]
     return fit(sorted(rows), base)
 
 
 def score(docs: DataFrame, model: ToxicityModel) -> DataFrame:
     """(doc_id, held_out, score, predicted, n_toxic_windows) for every row of `docs`."""
-    shared = docs.sparkSession.sparkContext.broadcast(model)
+    shared = docs.sparkSession.sparkContext.broadcast(astuple(model))
 
     def make() -> Callable[..., list]:
-        read = shared.value.reader()
+        read = ToxicityModel(*shared.value).reader()
 
         def work(ids, held, texts):
             made = [read(t) for t in as_bytes(texts)]
@@ -192,11 +193,11 @@ def keep_ordinary(docs: DataFrame, model: ToxicityModel) -> DataFrame:
     from pyspark.sql.types import StructType
     import pyarrow as pa
 
-    shared, at = docs.sparkSession.sparkContext.broadcast(model), docs.columns.index("text")
+    shared, at = docs.sparkSession.sparkContext.broadcast(astuple(model)), docs.columns.index("text")
     schema: StructType = docs.schema
 
     def run(batches):
-        read = shared.value.reader()
+        read = ToxicityModel(*shared.value).reader()
         for batch in batches:
             keep = pa.array([read(t)[0] < 0.5 for t in as_bytes(batch.column(at))], pa.bool_())
             yield batch.filter(keep)
