@@ -75,10 +75,11 @@ def train(docs: DataFrame, labels: DataFrame, bound: int = 20_000, seed: int = 3
     known = labels.where("quality IN (0, 1) AND doc_id IS NOT NULL").where(~held_out()).groupBy("doc_id").agg(F.max("quality").alias("label"))
     chosen = known.where(unit_hash(seed, "doc_id") < F.lit(min(1.0, bound / max(1, known.count()))))
 
+    # The sample's ids are bounded by `bound` in expectation, so they travel and the texts stay.
     def make() -> Callable[..., list]:
         return lambda ids, ys, texts: [ids, ys, [features(t) for t in as_bytes(texts)]]
 
-    found = map_columns(docs.select("doc_id", "text").join(chosen, "doc_id"), ["doc_id", "label", "text"], "doc_id long, label int, x array<double>", make)
+    found = map_columns(docs.select("doc_id", "text").join(F.broadcast(chosen), "doc_id"), ["doc_id", "label", "text"], "doc_id long, label int, x array<double>", make)
     rows = sorted((r["doc_id"], r["label"], *r["x"]) for r in found.toLocalIterator())  # bounded by the sample
     if not rows:
         return EvidenceModel((), (), ())
