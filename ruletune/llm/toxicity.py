@@ -164,7 +164,8 @@ def train(docs: DataFrame, labels: DataFrame, per_class: int = 2000, words_each:
 
         return work
 
-    picked = docs.select("doc_id", "text").join(chosen, "doc_id")
+    # The sample's ids are bounded by `per_class` in expectation, so they travel and the texts stay.
+    picked = docs.select("doc_id", "text").join(F.broadcast(chosen), "doc_id")
     found = map_columns(picked, ["label", "text"], "label int, sign long, bag array<struct<w: binary, n: int>>", make)
     found = found.groupBy("sign", "label").agg(F.first("bag").alias("bag"))  # near copies share the least shingle hash
     one: dict[bytes, bytes] = {}  # equal words share their memory
