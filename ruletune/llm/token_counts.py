@@ -1,8 +1,8 @@
 """Token counts of a unigram model by dynamic programming over a shared trie.
 
-Pre-tokens (blank-separated words with a leading word mark) are inserted in a trie.  Every node keeps the best score of a segmentation of
-its prefix and that segmentation's number of tokens, computed once from the nodes above it on the path; a pre-token's count is
-its last node's.  The trie serves all documents of a task and starts anew at `NODES` nodes, so memory is bounded.
+The distinct pre-tokens of a batch of documents (blank-separated words with a leading word mark) form a trie.  Every node has the best
+score of a segmentation of its prefix and that segmentation's number of tokens, computed once for all pre-tokens that share the prefix; a
+pre-token's count is its last node's, and is remembered for later batches of the task, up to `KNOWN` pre-tokens.
 
 The vocabulary is a public SentencePiece file.  Its own scores are used if it is a unigram model; the scores of a merge
 vocabulary are ranks, which become Zipf log probabilities, -log(rank + 2.7).  Scores are whole numbers of 1/10000, so equal sums are equal; of
@@ -21,14 +21,13 @@ from pyspark.sql import DataFrame
 
 from .shared import map_columns
 
-MARK, NODES = "▁", 1_000_000
+MARK, KNOWN, LONG, ROWS = "▁", 600_000, 4096, 4000
 VOCABULARY = "/opt/tokenizers/piece_bpe_32k.model"
 
 
 @dataclass(frozen=True)
 class Vocabulary:
     scores: dict[str, int]
-    longest: int
     byte_score: int  # of one byte token
 
 
@@ -40,53 +39,77 @@ def load(path: str = VOCABULARY) -> Vocabulary:
     plain = [i for i in range(model.get_piece_size()) if not (model.is_control(i) or model.is_unknown(i) or model.is_byte(i) or model.is_unused(i))]
     ranks = all(float(model.get_score(i)).is_integer() for i in plain[:1000])
     scores = {model.id_to_piece(i): round(1e4 * (-math.log(2.7 - model.get_score(i)) if ranks else model.get_score(i))) for i in plain}
-    return Vocabulary(scores, max(map(len, scores)), min(scores.values()) - 100_000)
+    return Vocabulary(scores, min(scores.values()) - 100_000)
 
 
 class Trie:
-    """Pre-tokens with forward scores; a node is [children, score, tokens]."""
-
-    def __init__(self, vocabulary: Vocabulary, limit: int = NODES) -> None:
-        self._vocabulary, self._limit, self.computed = vocabulary, limit, 0
-        self._clear()
-
-    def _clear(self) -> None:
-        self._root: list = [{}, 0, 0]
-        self._size, self._ends = 1, {}
-
-    def count(self, pretoken: str) -> int:
-        """Tokens of a pre-token; its path is inserted as far as it is new."""
-        known = self._ends.get(pretoken)
-        if known is not None:
-            return known
-        if self._size + len(pretoken) > self._limit:
-            self._clear()
-        scores, longest, node, path = self._vocabulary.scores, self._vocabulary.longest, self._root, [self._root]
-        keep = len(pretoken) < self._limit
-        for i, char in enumerate(pretoken):
-            after = node[0].get(char)
-            if after is None:
-                size = len(char.encode())
-                best, fewest = node[1] + size * self._vocabulary.byte_score, node[2] + size
-                for back in range(1, min(longest, i + 1) + 1):
-                    score = scores.get(pretoken[i + 1 - back : i + 1])
-                    if score is not None:
-                        before = path[-back]
-                        total = before[1] + score
-                        if total > best or total == best and before[2] + 1 < fewest:
-                            best, fewest = total, before[2] + 1
-                after = [{}, best, fewest]
-                self.computed += 1
-                if keep:
-                    node[0][char] = after
-                    self._size += 1
-            node = after
-            path.append(node)
-            if len(path) > longest + 1:
-                del path[0]
-        if keep:
-            self._ends[pretoken] = node[2]
-        return node[2]
+    """Pre-tokens with forward scores.
+
+    The trie of a set of pre-tokens is walked in preorder, which is the order of the sorted set: the stack holds the nodes of the present
+    path, and a node is computed when the walk first enters it, from its parent alone.  Besides its score a node has the pieces
+    that are still open in it: where they are in the vocabulary's own trie, and the score and tokens before them.
+    """
+
+    def __init__(self, vocabulary: Vocabulary, limit: int = KNOWN) -> None:
+        self._byte, self._limit, self.computed = vocabulary.byte_score, limit, 0
+        self._known: dict[str, int] = {}
+        self._pieces: dict = {}
+        for piece, score in vocabulary.scores.items():
+            node = self._pieces
+            for char in piece:
+                node = node.setdefault(char, {})
+            node[""] = score
+
+    def _enter(self, parent: tuple, char: str) -> tuple:
+        """A child node: (score, tokens, open pieces)."""
+        score, tokens, still = parent
+        size = 1 if char < "\x80" else len(char.encode())
+        best, fewest, after = score + size * self._byte, tokens + size, []
+        for at, before, count in (*still, (self._pieces, score, tokens)):
+            at = at.get(char)
+            if at is not None:
+                ends = at.get("")
+                if ends is not None:
+                    total = before + ends
+                    if total > best or total == best and count + 1 < fewest:
+                        best, fewest = total, count + 1
+                after.append((at, before, count))
+        self.computed += 1
+        return best, fewest, after
+
+    def insert(self, words: set[str]) -> None:
+        """Count the tokens of new words, each with the word mark in front."""
+        root = self._enter((0, 0, []), MARK)
+        stack, last, enter = [root], "", self._enter
+        for word in sorted(words):
+            if len(word) > LONG:  # alone, so that its path is not kept
+                node = root
+                for char in word:
+                    node = enter(node, char)
+                self._known[word] = node[1]
+                continue
+            shared = 0
+            for x, y in zip(last, word):  # noqa: B905
+                if x != y:
+                    break
+                shared += 1
+            del stack[shared + 1 :]
+            node = stack[-1]
+            for char in word[shared:]:
+                node = enter(node, char)
+                stack.append(node)
+            self._known[word], last = node[1], word
+
+    def counts(self, texts: list[list[str]]) -> list[int]:
+        """Tokens of each list of words."""
+        distinct: set[str] = set()
+        for words in texts:
+            distinct.update(words)
+        if len(self._known) + len(distinct) > self._limit:
+            self._known.clear()
+        self.insert(distinct.difference(self._known))
+        known = self._known
+        return [sum(map(known.__getitem__, words)) for words in texts]
 
 
 def count_tokens(docs: DataFrame, vocabulary: Vocabulary | None = None) -> DataFrame:
@@ -97,11 +120,11 @@ def count_tokens(docs: DataFrame, vocabulary: Vocabulary | None = None) -> DataF
         trie = Trie(Vocabulary(*shared.value))
 
         def work(ids, texts):
-            pre, tokens = [], []
-            for text in texts.to_pylist():
-                words = (text or "").split()
-                pre.append(len(words))
-                tokens.append(sum(trie.count(MARK + w) for w in words))
+            pre, tokens, rows = [], [], texts.to_pylist()
+            for start in range(0, len(rows), ROWS):
+                words = [(text or "").split() for text in rows[start : start + ROWS]]
+                pre += map(len, words)
+                tokens += trie.counts(words)
             return [ids, pre, tokens]
 
         return work
