@@ -13,10 +13,13 @@ from __future__ import annotations
 from collections.abc import Callable
 
 import numpy as np
+import pyarrow as pa
 import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.types import LongType, StructField, StructType
 
+from ..operators.clusters import components
 from .shared import as_bytes, map_columns, settle, word_blocks
 
 SEED, MAX_BITS, SHINGLE = 42, 3, 3
@@ -67,48 +70,50 @@ def hamming_links(fps: DataFrame, max_bits: int = MAX_BITS) -> DataFrame:
     return found.select(F.least("q", "fp").alias("a"), F.greatest("q", "fp").alias("b"))
 
 
-def components(links: DataFrame, rounds: int = 60) -> DataFrame:
-    """(node, label) for every node with a link: label is the smallest node reachable.
-
-    Star contraction: each round points every node's larger neighbours at the smallest, then each node's smaller
-    neighbours; the number of rounds grows with the logarithm of a component's size.
-    """
-    edges = settle(links.distinct())
-    for _ in range(rounds):
-        both = edges.union(edges.select(F.col("b").alias("a"), F.col("a").alias("b")))
-        least = both.groupBy("a").agg(F.least("a", F.min("b")).alias("m"))
-        large = both.where("b > a").join(least, "a").select(F.col("m").alias("a"), "b").where("a < b").distinct()
-        low = large.groupBy("b").agg(F.min("a").alias("m"))
-        small = large.join(low, "b").select(F.col("m"), F.explode(F.array("a", "b")).alias("x")).where("m < x")
-        new = settle(small.select(F.col("m").alias("a"), F.col("x").alias("b")).distinct())
-        # Done when no node is both a centre and a leaf, and each leaf has one centre.
-        if not new.join(new.select(F.col("b").alias("a")).distinct(), "a", "left_semi").limit(1).count() and not new.groupBy("b").count().where("count > 1").limit(1).count():
-            edges = new
-            break
-        edges = new
-    else:
-        raise RuntimeError("components did not settle")
-    return edges.select(F.col("b").alias("node"), F.col("a").alias("label")).union(edges.select(F.col("a").alias("node"), F.col("a").alias("label")).distinct())
+def labelled(docs: DataFrame, max_bits: int = MAX_BITS) -> DataFrame:
+    """(doc_id, fp, label, component_id) for every row: label is the component's smallest fingerprint, component_id its smallest id."""
+    rows = settle(fingerprints(docs))
+    groups = settle(rows.groupBy("fp").agg(F.min("doc_id").alias("first")))
+    found = components(hamming_links(groups.select("fp"), max_bits)).withColumnRenamed("node", "fp")
+    linked = groups.join(found, "fp")
+    owners = linked.groupBy("label").agg(F.min("first").alias("owner"))
+    moved = linked.join(owners, "label").select("fp", "label", "owner")
+    own = groups.join(moved, "fp", "left").select("fp", F.coalesce("label", "fp").alias("label"), F.coalesce("owner", "first").alias("component_id"))
+    return rows.join(own, "fp").select("doc_id", "fp", "label", "component_id")
 
 
 def near_duplicates(docs: DataFrame, max_bits: int = MAX_BITS) -> DataFrame:
     """(doc_id, fingerprint, component_id) for every row of `docs` (doc_id, text)."""
-    rows = settle(fingerprints(docs))
-    groups = settle(rows.groupBy("fp").agg(F.min("doc_id").alias("first")))
-    labels = components(hamming_links(groups.select("fp"), max_bits)).withColumnRenamed("node", "fp")
-    linked = groups.join(labels, "fp")
-    owners = linked.groupBy("label").agg(F.min("first").alias("owner"))
-    moved = linked.join(owners, "label").select("fp", "owner")
-    owner = groups.join(moved, "fp", "left").select("fp", F.coalesce("owner", "first").alias("component_id"))
-    return rows.join(owner, "fp").select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
+    return labelled(docs, max_bits).select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
+
+
+def _with_fingerprint(docs: DataFrame, name: str) -> DataFrame:
+    at = docs.columns.index("text")
+
+    def run(batches):
+        for batch in batches:
+            prints = np.array([fingerprint(t) for t in as_bytes(batch.column(at))], dtype=np.uint64).view(np.int64)
+            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(prints)], names=[*batch.schema.names, name])
+
+    return docs.mapInArrow(run, StructType([*docs.schema.fields, StructField(name, LongType())]))
 
 
 def keep_one(docs: DataFrame, max_bits: int = MAX_BITS) -> DataFrame:
-    """`docs` with one row of each component: the one of the smallest id (null ids last, then the smallest fingerprint)."""
-    found = near_duplicates(docs, max_bits)
-    key = F.struct(F.col("doc_id").isNull().alias("last"), "doc_id", "fingerprint")
-    # A component without any id has a null component_id; each such fingerprint then stays on its own.
-    keepers = found.groupBy("component_id", F.when(F.col("component_id").isNull(), F.col("fingerprint"))).agg(F.min(key).alias("k")).select("k.doc_id").distinct()
-    ids = settle(keepers.where("doc_id IS NOT NULL"))
-    kept = docs.join(ids, "doc_id", "left_semi").dropDuplicates(["doc_id"])
-    return kept.unionByName(docs.where("doc_id IS NULL").dropDuplicates(["text"])) if keepers.where("doc_id IS NULL").limit(1).count() else kept
+    """`docs` with one row of each component: that of the smallest id (null ids last), of equal ids the one of the smallest fingerprint.
+
+    Ids that stand on one row each, nearly all, are joined alone; rows that share an id, or lack one, are told apart by their
+    fingerprints, which are made anew for them.
+    """
+    found = settle(labelled(docs, max_bits))
+    best = found.groupBy("label").agg(F.min(F.struct(F.col("doc_id").isNull().alias("last"), "doc_id", "fp")).alias("k")).select("k.doc_id", "k.fp")
+    shared = settle(found.groupBy("doc_id").agg(F.count("*").alias("n")).where("n > 1 OR doc_id IS NULL").select("doc_id"))
+    kept = docs.join(best.join(shared, "doc_id", "left_anti").where("doc_id IS NOT NULL").select("doc_id"), "doc_id", "left_semi")
+    if not shared.limit(1).count():
+        return kept
+    name = "_fp"
+    while name in docs.columns:
+        name += "_"
+    ids, keys = shared.withColumnRenamed("doc_id", "_id"), best.select(F.col("doc_id").alias("_id"), F.col("fp").alias("_key"))
+    rest = _with_fingerprint(docs.join(ids, F.col("doc_id").eqNullSafe(F.col("_id")), "left_semi"), name)
+    rest = rest.join(keys, F.col("doc_id").eqNullSafe(F.col("_id")) & (F.col(name) == F.col("_key")), "left_semi").dropDuplicates(["doc_id", name])
+    return kept.unionByName(rest.drop(name))

@@ -162,10 +162,14 @@ def _prepared(rows: list[tuple[int | None, bytes]], span: int, gram: int) -> tup
 
 
 def find(docs: DataFrame, benchmark: DataFrame, span: int = SPAN, gram: int = GRAM, block_bytes: int = 32 << 20) -> DataFrame:
-    """The rows of `docs` with their columns and, in front of them, `_spans` (start, stop of merged hit words) and `_items` (ids)."""
-    keep = docs.columns
-    schema = "struct<a: long, b: long>"
-    found = docs.select(F.array().cast(f"array<{schema}>").alias("_spans"), F.array().cast("array<long>").alias("_items"), *[F.col(f"`{c}`") for c in keep])
+    """The rows of `docs` with their columns and, in front of them, `_spans` (start, stop of merged hit words) and `_items` (ids).
+
+    If `docs` has columns of these names, the new ones get underscores behind.
+    """
+    keep, names = docs.columns, ["_spans", "_items"]
+    while set(names) & set(keep):
+        names = [f"{n}_" for n in names]
+    found = docs.select(F.array().cast("array<struct<a: long, b: long>>").alias(names[0]), F.array().cast("array<long>").alias(names[1]), *[F.col(f"`{c}`") for c in keep])
     blocks = _blocks(benchmark, block_bytes)
     first = True
     for rows in blocks:
