@@ -53,11 +53,19 @@ def word_blocks(data: bytes, block: int = 1 << 22) -> Iterator[list[bytes]]:
         start = stop
 
 
-def map_columns(df: DataFrame, columns: list[str], schema: str, make: Callable[[], Callable[..., list]]) -> DataFrame:
+def small_batches(batches: Iterator[pa.RecordBatch], rows: int = 1024) -> Iterator[pa.RecordBatch]:
+    """Batches of at most `rows` rows, so that what is made of them stays small; gives memory back when all have gone through."""
+    for batch in batches:
+        for start in range(0, batch.num_rows, rows):
+            yield batch.slice(start, rows)
+    pa.default_memory_pool().release_unused()
+
+
+def map_columns(df: DataFrame, columns: list[str], schema: str, make: Callable[[], Callable[..., list]], rows: int = 1024) -> DataFrame:
     """Arrow batches of `columns` through a function to batches of `schema`.
 
     `make` runs once in each task and returns the function; that gets the columns as Arrow arrays and returns one
-    array or list for each output column.
+    array or list for each output column.  A call has at most `rows` rows.
     """
     from pyspark.sql.pandas.types import to_arrow_schema
     from pyspark.sql.types import _parse_datatype_string
@@ -66,7 +74,7 @@ def map_columns(df: DataFrame, columns: list[str], schema: str, make: Callable[[
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         work = make()
-        for batch in batches:
+        for batch in small_batches(batches, rows):
             if batch.num_rows:
                 made = work(*batch.columns)
                 yield pa.RecordBatch.from_arrays([x.cast(f.type) if isinstance(x, pa.Array) else pa.array(x, f.type) for x, f in zip(made, out, strict=True)], schema=out)

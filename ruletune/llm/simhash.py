@@ -20,7 +20,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.types import LongType, StructField, StructType
 
 from ..operators.clusters import components
-from .shared import as_bytes, map_columns, settle, word_blocks
+from .shared import as_bytes, map_columns, settle, small_batches, word_blocks
 
 SEED, MAX_BITS, SHINGLE = 42, 3, 3
 _CHUNK = 1 << 15
@@ -91,7 +91,7 @@ def _with_fingerprint(docs: DataFrame, name: str) -> DataFrame:
     at = docs.columns.index("text")
 
     def run(batches):
-        for batch in batches:
+        for batch in small_batches(batches):
             prints = np.array([fingerprint(t) for t in as_bytes(batch.column(at))], dtype=np.uint64).view(np.int64)
             yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(prints)], names=[*batch.schema.names, name])
 

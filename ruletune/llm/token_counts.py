@@ -120,13 +120,9 @@ def count_tokens(docs: DataFrame, vocabulary: Vocabulary | None = None) -> DataF
         trie = Trie(Vocabulary(*shared.value))
 
         def work(ids, texts):
-            pre, tokens, rows = [], [], texts.to_pylist()
-            for start in range(0, len(rows), ROWS):
-                words = [(text or "").split() for text in rows[start : start + ROWS]]
-                pre += map(len, words)
-                tokens += trie.counts(words)
-            return [ids, pre, tokens]
+            words = [(text or "").split() for text in texts.to_pylist()]
+            return [ids, list(map(len, words)), trie.counts(words)]
 
         return work
 
-    return map_columns(docs, ["doc_id", "text"], "doc_id long, n_pretokens long, n_tokens long", make)
+    return map_columns(docs, ["doc_id", "text"], "doc_id long, n_pretokens long, n_tokens long", make, ROWS)

@@ -25,11 +25,11 @@ import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .shared import as_bytes, held_out, map_columns, unit_hash
+from .shared import as_bytes, held_out, map_columns, small_batches, unit_hash
 
 _CARRIER = b"{<[(/&%$#@!)]>}^"
 _OTHER = re.compile(rb"[\x00-\x40\x5b-\x60\x7b-\x7f]+")
-LEVEL, CACHE, TOP, ORDINARY, LONGEST = 19, 200_000, 5, 3000, 120
+LEVEL, CACHE, TOP, ORDINARY, LONGEST = 19, 100_000, 5, 3000, 120
 
 
 def tokens(text: bytes | None) -> list[bytes]:
@@ -199,7 +199,7 @@ def keep_ordinary(docs: DataFrame, model: ToxicityModel) -> DataFrame:
 
     def run(batches):
         read = ToxicityModel(*shared.value).reader()
-        for batch in batches:
+        for batch in small_batches(batches):
             keep = pa.array([read(t)[0] < 0.5 for t in as_bytes(batch.column(at))], pa.bool_())
             yield batch.filter(keep)
 

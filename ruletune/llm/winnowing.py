@@ -15,17 +15,20 @@ n_items.  Repeated rows stay rows; repeated item ids count once.
 from __future__ import annotations
 
 import hashlib
-from collections.abc import Callable
+from collections.abc import Callable, Iterator
 from dataclasses import dataclass, field
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.pandas.types import to_arrow_schema
+from pyspark.sql.types import ArrayType, LongType, StructField, StructType, _parse_datatype_string
 
-from .shared import as_bytes, map_columns, settle
+from .shared import as_bytes, settle, small_batches
 
-SPAN, GRAM = 13, 7
+SPAN, GRAM, BLOCK = 13, 7, 32 << 20
+_SPANS = ArrayType(StructType([StructField("a", LongType()), StructField("b", LongType())]))
 #: Lower case for A-Z, a blank for any other ASCII byte that is neither a digit nor a lower-case letter.
 _TABLE = bytes(c + 32 if 65 <= c <= 90 else c if 48 <= c <= 57 or 97 <= c <= 122 or c >= 128 else 32 for c in range(256))
 _MIX = np.uint64(0x9E3779B97F4A7C15)
@@ -142,14 +145,13 @@ def merged(spans: list[tuple[int, int]]) -> list[tuple[int, int]]:
     return out
 
 
-def _blocks(benchmark: DataFrame, block_bytes: int) -> list[list[tuple[int | None, bytes]]]:
-    """The items in blocks of bounded size; the number of blocks grows with the benchmark, what is held at a time does not."""
+def _blocks(benchmark: DataFrame, block_bytes: int) -> tuple[int, Iterator[list[tuple[int | None, bytes]]]]:
+    """The number of blocks, and the items of each; the number grows with the benchmark, what is held at a time does not."""
     items = benchmark.select("item_id", "text").where("text IS NOT NULL")
     total = items.agg(F.sum(F.octet_length("text"))).first()[0] or 0
     n = max(1, -(-total // block_bytes))
     part = F.pmod(F.xxhash64("text"), F.lit(n))
-    for k in range(n):
-        yield [(r["item_id"], r["text"].encode()) for r in (items if n == 1 else items.where(part == k)).toLocalIterator()]
+    return n, ([(r["item_id"], r["text"].encode()) for r in (items if n == 1 else items.where(part == k)).toLocalIterator()] for k in range(n))
 
 
 def _prepared(rows: list[tuple[int | None, bytes]], span: int, gram: int) -> tuple[list[tuple[int | None, np.ndarray]], dict[bytes, int], int, int]:
@@ -161,62 +163,63 @@ def _prepared(rows: list[tuple[int | None, bytes]], span: int, gram: int) -> tup
     return items, vocabulary, span, gram
 
 
-def find(docs: DataFrame, benchmark: DataFrame, span: int = SPAN, gram: int = GRAM, block_bytes: int = 32 << 20) -> DataFrame:
-    """The rows of `docs` with their columns and, in front of them, `_spans` (start, stop of merged hit words) and `_items` (ids).
+#: Gets the documents' columns, and for each document its number of words, its hit words and the items found; returns the output's columns.
+Finish = Callable[[list[pa.Array], list[int], list[int], list[list[int]]], list]
 
-    If `docs` has columns of these names, the new ones get underscores behind.
-    """
-    keep, names = docs.columns, ["_spans", "_items"]
-    while set(names) & set(keep):
-        names = [f"{n}_" for n in names]
-    found = docs.select(F.array().cast("array<struct<a: long, b: long>>").alias(names[0]), F.array().cast("array<long>").alias(names[1]), *[F.col(f"`{c}`") for c in keep])
-    blocks = _blocks(benchmark, block_bytes)
-    first = True
-    for rows in blocks:
-        if not first:
-            found = settle(found)  # so that one block is held at a time
-        first = False
-        shared = docs.sparkSession.sparkContext.broadcast(_prepared(rows, span, gram))
-        text_at = 2 + keep.index("text")
 
-        def run(batches, shared=shared, text_at=text_at):
+def scan(docs: DataFrame, benchmark: DataFrame, finish: Finish, schema: StructType, span: int = SPAN, gram: int = GRAM, block_bytes: int = BLOCK) -> DataFrame:
+    """`docs` against all blocks of the benchmark, one pass each; the last pass hands over to `finish`.
+
+    Between passes the spans and items so far stand in front of the documents' columns.
+    """
+    n, blocks = _blocks(benchmark, block_bytes)
+    text_at, so_far = docs.columns.index("text"), [StructField("_spans", _SPANS), StructField("_items", ArrayType(LongType()))]
+    middle = StructType([*so_far, *(StructField(f"c{i}", f.dataType) for i, f in enumerate(docs.schema.fields))])
+    between, out, found = to_arrow_schema(middle), to_arrow_schema(schema), docs
+    for k, rows in enumerate(blocks):
+        shared, first, last = docs.sparkSession.sparkContext.broadcast(_prepared(rows, span, gram)), k == 0, k == n - 1
+
+        def run(batches, shared=shared, first=first, last=last):
             block = _Block(*shared.value)
-            for batch in batches:
-                spans, items = [], []
-                for old, had, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), as_bytes(batch.column(text_at)), strict=True):
-                    new, which = block.match(words_of(text))
-                    spans.append([{"a": a, "b": b} for a, b in merged([(x["a"], x["b"]) for x in old] + new)] if new else old)
+            for batch in small_batches(batches):
+                own = batch.columns if first else batch.columns[2:]
+                old = [([], [])] * batch.num_rows if first else zip([[(x["a"], x["b"]) for x in s] for s in batch.column(0).to_pylist()], batch.column(1).to_pylist(), strict=True)
+                counts, spans, items = [], [], []
+                for (was, had), text in zip(old, as_bytes(own[text_at]), strict=True):
+                    words = words_of(text)
+                    new, which = block.match(words)
+                    counts.append(len(words))
+                    spans.append(merged(was + new))
                     items.append(sorted({*had, *(block.items[i][0] for i in which if block.items[i][0] is not None)}))
-                yield pa.RecordBatch.from_arrays([pa.array(spans, batch.schema.field(0).type), pa.array(items, batch.schema.field(1).type), *batch.columns[2:]], schema=batch.schema)
-
-        found = found.mapInArrow(run, found.schema)
+                if last:
+                    made = finish(own, counts, [sum(b - a for a, b in s) for s in spans], items)
+                    yield pa.RecordBatch.from_arrays([x if isinstance(x, pa.Array) else pa.array(x, f.type) for x, f in zip(made, out, strict=True)], schema=pa.schema([pa.field(f.name, x.type if isinstance(x, pa.Array) else f.type) for x, f in zip(made, out, strict=True)]))
+                else:
+                    said = [[{"a": a, "b": b} for a, b in s] for s in spans]
+                    yield pa.RecordBatch.from_arrays([pa.array(said, between.field(0).type), pa.array(items, between.field(1).type), *own], names=between.names)
+
+        found = found.mapInArrow(run, schema if last else middle)
+        if not last:
+            found = settle(found)  # so that one block is held at a time
     return found
 
 
-def report(docs: DataFrame, benchmark: DataFrame, span: int = SPAN, gram: int = GRAM) -> DataFrame:
+def report(docs: DataFrame, benchmark: DataFrame, span: int = SPAN, gram: int = GRAM, block_bytes: int = BLOCK) -> DataFrame:
     """(doc_id, n_words, n_hit, n_items, items_sha256, contaminated) for every row of `docs` (doc_id, text)."""
 
-    def make() -> Callable[..., list]:
-        def work(spans, items, ids, texts):
-            n = [len(words_of(t)) for t in as_bytes(texts)]
-            hit = [sum(x["b"] - x["a"] for x in s) for s in spans.to_pylist()]
-            listed = [sorted(map(str, x)) for x in items.to_pylist()]
-            return [ids, n, hit, [len(x) for x in listed], [hashlib.sha256(",".join(x).encode()).hexdigest() for x in listed], [h > 0 and 20 * h >= w for h, w in zip(hit, n, strict=True)]]
-
-        return work
+    def finish(columns, words, hit, items):
+        listed = [sorted(map(str, x)) for x in items]
+        return [columns[0], words, hit, [len(x) for x in listed], [hashlib.sha256(",".join(x).encode()).hexdigest() for x in listed], [h > 0 and 20 * h >= w for h, w in zip(hit, words, strict=True)]]
 
-    return map_columns(find(docs.select("doc_id", "text"), benchmark, span, gram), ["_spans", "_items", "doc_id", "text"], "doc_id long, n_words long, n_hit long, n_items long, items_sha256 string, contaminated boolean", make)
+    schema = "doc_id long, n_words long, n_hit long, n_items long, items_sha256 string, contaminated boolean"
+    return scan(docs.select("doc_id", "text"), benchmark, finish, _parse_datatype_string(schema), span, gram, block_bytes)
 
 
-def keep_uncontaminated(docs: DataFrame, benchmark: DataFrame, span: int = SPAN, gram: int = GRAM) -> DataFrame:
+def keep_uncontaminated(docs: DataFrame, benchmark: DataFrame, span: int = SPAN, gram: int = GRAM, block_bytes: int = BLOCK) -> DataFrame:
     """`docs` without documents of which a twentieth or more of the words are hit; every column stays as it is."""
-    found = find(docs, benchmark, span, gram)
-    at = found.columns.index("text", 2)
 
-    def run(batches):
-        for batch in batches:
-            hit = [sum(x["b"] - x["a"] for x in s) for s in batch.column(0).to_pylist()]
-            keep = [not h or 20 * h < len(words_of(t)) for h, t in zip(hit, as_bytes(batch.column(at)), strict=True)]
-            yield pa.RecordBatch.from_arrays(list(batch.columns[2:]), names=batch.schema.names[2:]).filter(pa.array(keep, pa.bool_()))
+    def finish(columns, words, hit, items):
+        keep = pa.array([not h or 20 * h < w for h, w in zip(hit, words, strict=True)], pa.bool_())
+        return [c.filter(keep) for c in columns]
 
-    return found.mapInArrow(run, docs.schema)
+    return scan(docs, benchmark, finish, docs.schema, span, gram, block_bytes)

@@ -59,7 +59,7 @@ def plain_hits(doc, items, span=13):
 
 
 @pytest.mark.parametrize("seed,block", [(1, 1 << 20), (2, 1 << 20), (3, 200), (4, 90)])
-def test_winnowing_equals_brute_force(spark, seed, block, monkeypatch):
+def test_winnowing_equals_brute_force(spark, seed, block):
     rng = random.Random(seed)
     say = lambda n, k: " ".join(rng.choice("abcdefghijklmnop"[:k]) + rng.choice(["", ".", "É"]) for _ in range(n))
     items = [(i, say(rng.choice([1, 3, 12, 13, 14, 30, 60]), rng.choice([2, 16]))) for i in range(12)] + [(50, None), (51, " .. "), (5, say(20, 16))]
@@ -72,9 +72,7 @@ def test_winnowing_equals_brute_force(spark, seed, block, monkeypatch):
             text += " " + " ".join(cut).upper() + " " + say(rng.randint(0, 10), 16)
         docs.append((i, text))
     docs += [(90, None), (91, ""), (0, docs[0][1])]
-    real = winnowing._blocks
-    monkeypatch.setattr(winnowing, "_blocks", lambda b, n: real(b, block))
-    found = winnowing.report(spark.createDataFrame(docs, "doc_id long, text string"), spark.createDataFrame(items, "item_id long, text string")).collect()
+    found = winnowing.report(spark.createDataFrame(docs, "doc_id long, text string"), spark.createDataFrame(items, "item_id long, text string"), block_bytes=block).collect()
     assert len(found) == len(docs)
     plain = [(i, (t or "").encode()) for i, t in items]
     for r in found:
