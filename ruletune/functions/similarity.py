@@ -49,8 +49,8 @@ def sim_eq(a: Column, b: Column) -> Column:
 
 
 def sim_edit(a: Column, b: Column) -> Column:
-    longest = F.greatest(F.length(a), F.length(b))
-    return F.when(longest == 0, F.lit(1.0)).otherwise(F.lit(1.0) - F.levenshtein(a, b).cast("double") / longest.cast("double"))
+    longest = F.greatest(F.length(a), F.length(b))  # skips nulls, so they are asked for first
+    return _known(a, b, F.when(longest == 0, F.lit(1.0)).otherwise(F.lit(1.0) - F.levenshtein(a, b).cast("double") / longest.cast("double")))
 
 
 def within_edit(a: Column, b: Column, theta: float) -> Column:
@@ -59,7 +59,7 @@ def within_edit(a: Column, b: Column, theta: float) -> Column:
     bound = (F.ceil(longest * F.lit(1.0 - theta)) + 1).cast("int")
     distance = F.call_function("levenshtein", a, b, bound)
     exact = F.lit(1.0) - distance.cast("double") / longest.cast("double")
-    return F.when(longest == 0, F.lit(theta <= 1.0)).otherwise((distance >= 0) & (exact >= F.lit(theta)))
+    return _known(a, b, F.when(longest == 0, F.lit(theta <= 1.0)).otherwise((distance >= 0) & (exact >= F.lit(theta))))
 
 
 def _sizes(a: Column, b: Column) -> tuple[Column, Column, Column]:
@@ -205,7 +205,7 @@ def register_sql(spark: SparkSession) -> None:
     """The functions for SQL users, as temporary SQL functions that Catalyst inlines."""
     sets = "size(array_intersect(a, b))"
     for name, kind, body in (
-        ("sim_edit", "STRING", "CASE WHEN greatest(length(a), length(b)) = 0 THEN 1D ELSE 1D - levenshtein(a, b) / CAST(greatest(length(a), length(b)) AS DOUBLE) END"),
+        ("sim_edit", "STRING", "CASE WHEN a IS NULL OR b IS NULL THEN NULL WHEN greatest(length(a), length(b)) = 0 THEN 1D ELSE 1D - levenshtein(a, b) / CAST(greatest(length(a), length(b)) AS DOUBLE) END"),
         ("sim_jaccard", "ARRAY<STRING>", f"CASE WHEN size(a) + size(b) = 0 THEN 1D ELSE {sets} / CAST(size(a) + size(b) - {sets} AS DOUBLE) END"),
         ("sim_dice", "ARRAY<STRING>", f"CASE WHEN size(a) + size(b) = 0 THEN 1D ELSE 2D * {sets} / (size(a) + size(b)) END"),
     ):

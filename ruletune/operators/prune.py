@@ -101,7 +101,7 @@ def function_naive(scores: DataFrame, tests: list[OpenTest], cands: DataFrame) -
     both = one.join(two, "tid").where("f1 <> f2")
     in1, in2 = F.coalesce(F.col("s1") >= F.col("t1"), F.lit(False)), F.coalesce(F.col("s2") >= F.col("t2"), F.lit(False))
     against = F.count_if((F.col("label") & in1 & ~in2) | (~F.col("label") & in2 & ~in1))
-    checked = both.join(_by_functions(scores, wide), ["tid", "f1", "f2"]).groupBy("tid", "f1", "t1", "f2", "t2", "cov_pos", "cov_neg", "place", "cov_pos2", "cov_neg2", "place2").agg(against.alias("against"))
+    checked = both.join(_by_functions(scores, wide), ["tid", "f1", "f2"], "left").groupBy("tid", "f1", "t1", "f2", "t2", "cov_pos", "cov_neg", "place", "cov_pos2", "cov_neg2", "place2").agg(against.alias("against"))
     gone = checked.where((F.col("against") == 0) & ~_tie()).select("tid", F.col("f1").alias("fn"), F.col("t1").alias("theta")).distinct()
     return cands.join(gone, [*KEYS, "theta"], "left_anti")
 
@@ -118,7 +118,7 @@ def dominance_skyline(scores: DataFrame, tests: list[OpenTest], cands: DataFrame
     pair = long.select("tid", "lid", "rid", "label", F.col("fn").alias("f1"), F.col("score").alias("s1")).join(long.select("tid", "lid", "rid", F.col("fn").alias("f2"), F.col("score").alias("s2")), ["tid", "lid", "rid"])
     in1, in2 = F.coalesce(F.col("s1") >= F.col("t1"), F.lit(False)), F.coalesce(F.col("s2") >= F.col("t2"), F.lit(False))
     against = F.count_if((F.col("label") & in1 & ~in2) | (~F.col("label") & in2 & ~in1))
-    checked = both.join(pair, ["tid", "f1", "f2"]).groupBy("tid", "f1", "t1", "f2", "t2", "cov_pos", "cov_neg", "place", "cov_pos2", "cov_neg2", "place2").agg(against.alias("against"))
+    checked = both.join(pair, ["tid", "f1", "f2"], "left").groupBy("tid", "f1", "t1", "f2", "t2", "cov_pos", "cov_neg", "place", "cov_pos2", "cov_neg2", "place2").agg(against.alias("against"))
     same = (F.col("cov_pos") == F.col("cov_pos2")) & (F.col("cov_neg") == F.col("cov_neg2"))
     first = (F.col("place") < F.col("place2")) | ((F.col("place") == F.col("place2")) & (F.col("t1") > F.col("t2")))
     gone = checked.where((F.col("against") == 0) & ~(same & first)).select("tid", F.col("f1").alias("fn"), F.col("t1").alias("theta")).distinct()

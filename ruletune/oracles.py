@@ -23,7 +23,7 @@ def grams(x: str) -> str:
 
 
 def edit(a: str, b: str) -> str:
-    return f"(CASE WHEN greatest(length({a}), length({b})) = 0 THEN 1.0::DOUBLE WHEN {a} IS NOT NULL AND {b} IS NOT NULL THEN 1.0::DOUBLE - levenshtein({a}, {b})::DOUBLE / greatest(length({a}), length({b}))::DOUBLE END)"
+    return f"(CASE WHEN {a} IS NULL OR {b} IS NULL THEN NULL WHEN greatest(length({a}), length({b})) = 0 THEN 1.0::DOUBLE ELSE 1.0::DOUBLE - levenshtein({a}, {b})::DOUBLE / greatest(length({a}), length({b}))::DOUBLE END)"
 
 
 def _sets(a: str, b: str, value: str, lone: str | None = None) -> str:
