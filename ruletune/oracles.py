@@ -103,25 +103,25 @@ rel AS (
   FROM parts_clean)"""
 
 
-def _word(i: int) -> str:
-    one = lambda j: f"([{', '.join(repr(x) for x in SYLLABLES)}])[('0x' || substr(md5('n' || k::VARCHAR), {j}, 1))::INT + 1]"
+def _word(i: int, tag: str, of: str) -> str:
+    one = lambda j: f"([{', '.join(repr(x) for x in SYLLABLES)}])[('0x' || substr(md5('{tag}' || ({of})::VARCHAR), {j}, 1))::INT + 1]"
     return " || ".join(one(j) for j in range(i, i + 3))
 
 
 _PEOPLE = f"""
 people_clean AS (
-  SELECT *, CASE WHEN c > 0 THEN {draw("profile")} % 100 ELSE 0 END AS p, {_word(1)} AS w1, {_word(4)} AS w2
-  FROM (SELECT c_custkey AS k, c_nationkey, c_mktsegment, unnest([0, 1]) AS c FROM customer) JOIN nation ON c_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey
+  SELECT *, CASE WHEN c > 0 THEN {draw("profile")} % 100 ELSE 0 END AS p, {_word(1, "n", "k")} AS w1, {_word(1, "h", "k // 3")} AS w2, {_word(4, "h", "k // 3")} AS w3
+  FROM (SELECT c_custkey AS k, c_nationkey, unnest([0, 1]) AS c FROM customer) JOIN nation ON c_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey
   WHERE c = 0 OR {draw("keep")} % 100 < 30),
 people_full AS (
   SELECT *, w1 || ' ' || w2 AS n0, substr(md5('t' || k::VARCHAR), 1, 8) AS t0, w1 || '@' || substr(md5('e' || k::VARCHAR), 1, 4) AS e0,
-    lower(c_mktsegment || ' ' || n_name || ' ' || r_name || ' ' || (k % 997)::VARCHAR) AS a0 FROM people_clean),
+    lower(w3 || ' street ' || (k // 3 % 97)::VARCHAR || ' ' || r_name) AS a0 FROM people_clean),
 rel AS (
   SELECT (k * 10 + c)::BIGINT AS rid, k::BIGINT AS eid,
-    CASE WHEN p BETWEEN 25 AND 49 THEN {cut("n0", f"({draw('np')} % length(n0))")} WHEN p >= 75 THEN {put("n0", f"({draw('np')} % length(n0))", "x")} ELSE n0 END AS name,
+    CASE WHEN p BETWEEN 25 AND 49 THEN substr(w1, 1, 2) || ' ' || w2 WHEN p >= 75 THEN {put("(w2 || ' ' || w1)", f"({draw('np')} % length(n0))", "x")} ELSE n0 END AS name,
     CASE WHEN p BETWEEN 50 AND 74 THEN NULL WHEN p >= 75 THEN {cut("t0", f"({draw('tp')} % length(t0))")} ELSE t0 END AS tel,
     CASE WHEN p BETWEEN 50 AND 74 THEN NULL WHEN p >= 75 THEN {cut("e0", f"({draw('ep')} % length(e0))")} ELSE e0 END AS email,
-    CASE WHEN p BETWEEN 25 AND 49 THEN {cut(cut("a0", f"({draw('ap')} % length(a0) % 10)"), "0")} WHEN p >= 75 THEN {put("a0", f"({draw('ap')} % length(a0))", "x")} ELSE a0 END AS addr,
+    CASE WHEN p BETWEEN 25 AND 49 THEN w3 || ' st ' || (k // 3 % 97)::VARCHAR WHEN p >= 75 THEN {put("a0", f"({draw('ap')} % length(a0))", "x")} ELSE a0 END AS addr,
     CASE WHEN k % 2 = 0 THEN 'f' ELSE 'm' END AS gender
   FROM people_full)"""
 

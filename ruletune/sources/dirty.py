@@ -56,22 +56,28 @@ def dirty_parts(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def dirty_people(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """(rid, eid, name, tel, email, addr, gender): customers with one copy of about a third, whose errors come together."""
-    customer = load(spark, sf_dir, "customer").select(F.col("c_custkey").alias("k"), "c_nationkey", "c_mktsegment")
+    """(rid, eid, name, tel, email, addr, gender): customers with one copy of about a third, whose errors come together.
+
+    Three customers with neighbouring keys are a household: one surname and one street, and often one region, so that members
+    are hard to tell from copies.
+    """
+    customer = load(spark, sf_dir, "customer").select(F.col("c_custkey").alias("k"), "c_nationkey")
     nation = load(spark, sf_dir, "nation").select("n_nationkey", "n_name", "n_regionkey")
     region = load(spark, sf_dir, "region").select("r_regionkey", "r_name")
     rows = customer.join(nation, F.col("c_nationkey") == F.col("n_nationkey")).join(region, F.col("n_regionkey") == F.col("r_regionkey"))
     rows, key, copy = _copies(rows, "k", 1, 30), F.col("k"), F.col("copy")
-    code = lambda tag: F.md5(F.concat(F.lit(tag), key.cast("string")).cast("binary"))
-    syllable = lambda i: F.element_at(F.array(*map(F.lit, SYLLABLES)), F.conv(F.substring(code("n"), i, 1), 16, 10).cast("int") + 1)
-    word = lambda i: F.concat(syllable(i), syllable(i + 1), syllable(i + 2))
-    rows = rows.withColumn("w1", word(1)).withColumn("w2", word(4)).withColumn("profile", F.when(copy > 0, draw(key, copy, "profile") % 100).otherwise(F.lit(0)))
+    home = F.floor(key / 3)
+    code = lambda tag, of=key: F.md5(F.concat(F.lit(tag), of.cast("string")).cast("binary"))
+    syllable = lambda i, c: F.element_at(F.array(*map(F.lit, SYLLABLES)), F.conv(F.substring(c, i, 1), 16, 10).cast("int") + 1)
+    word = lambda i, c: F.concat(*(syllable(j, c) for j in range(i, i + 3)))
+    rows = rows.withColumn("w1", word(1, code("n"))).withColumn("w2", word(1, code("h", home))).withColumn("w3", word(4, code("h", home))).withColumn("profile", F.when(copy > 0, draw(key, copy, "profile") % 100).otherwise(F.lit(0)))
     rows = rows.withColumn("n0", F.concat_ws(" ", "w1", "w2")).withColumn("t0", F.substring(code("t"), 1, 8)).withColumn("e0", F.concat(F.col("w1"), F.lit("@"), F.substring(code("e"), 1, 4)))
-    rows = rows.withColumn("a0", F.lower(F.concat_ws(" ", "c_mktsegment", "n_name", "r_name", (key % 997).cast("string"))))
+    rows = rows.withColumn("a0", F.lower(F.concat_ws(" ", "w3", F.lit("street"), (home % 97).cast("string"), "r_name")))
     part, gone, light = (F.col("profile") >= 25) & (F.col("profile") < 50), (F.col("profile") >= 50) & (F.col("profile") < 75), F.col("profile") >= 75
     at = lambda tag, text: draw(key, copy, tag) % F.length(text)
-    name = F.when(part, _cut(F.col("n0"), at("np", "n0"))).when(light, _put(F.col("n0"), at("np", "n0"), "x")).otherwise(F.col("n0"))
-    addr = F.when(part, _cut(_cut(F.col("a0"), at("ap", "a0") % 10), F.lit(0))).when(light, _put(F.col("a0"), at("ap", "a0"), "x")).otherwise(F.col("a0"))
+    turned = F.concat_ws(" ", "w2", "w1")
+    name = F.when(part, F.concat_ws(" ", F.substring("w1", 1, 2), "w2")).when(light, _put(turned, at("np", "n0"), "x")).otherwise(F.col("n0"))
+    addr = F.when(part, F.concat_ws(" ", "w3", F.lit("st"), (home % 97).cast("string"))).when(light, _put(F.col("a0"), at("ap", "a0"), "x")).otherwise(F.col("a0"))
     tel = F.when(gone, None).when(light, _cut(F.col("t0"), at("tp", "t0"))).otherwise(F.col("t0"))
     email = F.when(gone, None).when(light, _cut(F.col("e0"), at("ep", "e0"))).otherwise(F.col("e0"))
     gender = F.when(key % 2 == 0, F.lit("f")).otherwise(F.lit("m"))

@@ -93,7 +93,7 @@ def parts(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame]:
 
 
 def people(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame]:
-    """The dirty people and their examples: negatives are neighbours with one segment and nation, and with one first syllable."""
+    """The dirty people and their examples: negatives are neighbours of one street and gender, and with one first syllable."""
     df = dirty_people(spark, sf_dir)
     place = F.substring_index("addr", " ", 2)
     near = neighbour_pairs(df, [place, F.col("gender")], 3, "pl", buckets=4).union(neighbour_pairs(df, [F.substring("name", 1, 2)], 3, "sy", buckets=8))
