@@ -11,12 +11,14 @@ them all; B(tM), the least first score of negatives that reach tM, tells whether
 
 from __future__ import annotations
 
+import numpy as np
+import pandas as pd
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..plans.rules import OpenTest, score_name
 from ..sources.tables import settled
-from .candidates import KEYS, candidate_tests, ranges
+from .candidates import KEYS, candidate_tests, ranges, score_counts
 from .relational import as_of
 
 _INF = float("inf")
@@ -156,3 +158,60 @@ def prune_report(scores: DataFrame, tests: list[OpenTest], method: str = "fast")
     count = lambda df, name: df.groupBy(*KEYS).agg(F.count("*").alias(name))
     joined = count(cands, "n_candidates").join(count(after, "n_after_threshold"), KEYS, "left").join(count(kept, "n_kept"), KEYS, "left")
     return joined.fillna(0, ["n_after_threshold", "n_kept"])
+
+
+def _local_kept(counts, least, tests: list[OpenTest]) -> dict[str, dict[str, list[float]]]:
+    """Fast elimination on the driver, from counts by distinct score and least second scores: the same lookups on sorted arrays."""
+    kept: dict[str, dict[str, list[float]]] = {}
+    by_score = {k: g.sort_values("score") for k, g in counts.groupby(KEYS)}
+    minima = {k: g.sort_values("s1") for k, g in least.groupby(["tid", "f1", "f2", "label"])}
+    for t in tests:
+        cover: dict[str, dict[float, tuple[int, int]]] = {}
+        for fn in t.fns:
+            g = by_score.get((t.tid, fn))
+            s, p, n = (g[c].to_numpy() for c in ("score", "n_pos", "n_neg")) if g is not None else (np.empty(0), np.empty(0, int), np.empty(0, int))
+            thetas = sorted({float(t.hi), *s[(p > 0) & (s >= t.lo) & (s <= t.hi)].tolist()})
+            above = lambda x, s=s, p=p, n=n: (int(p[(i := np.searchsorted(s, x)) :].sum()), int(n[i:].sum()))
+            reached = {x: above(x) for x in thetas}
+            # A candidate goes if the next smaller one covers no further negative.
+            cover[fn] = {x: reached[x] for i, x in enumerate(thetas) if i == 0 or reached[thetas[i - 1]][1] > reached[x][1]}
+
+        def least_from(f1: str, f2: str, label: bool, theta: float, tid: str = t.tid) -> float:
+            g = minima.get((tid, f1, f2, label))
+            return float(g["s2"].to_numpy()[g["s1"].to_numpy() >= theta].min(initial=_INF)) if g is not None else _INF
+
+        place = {fn: i for i, fn in enumerate(t.fns)}
+        kept[t.tid] = {}
+        for f1 in t.fns:
+            stays = []
+            for theta, own in sorted(cover[f1].items()):
+                gone = False
+                for f2 in t.fns:
+                    if f2 != f1 and (tm := max((x for x in cover[f2] if x <= least_from(f1, f2, True, theta)), default=None)) is not None:
+                        gone |= theta <= least_from(f2, f1, False, tm) and not (own == cover[f2][tm] and place[f1] < place[f2])
+                if not gone:
+                    stays.append(theta)
+            kept[t.tid][f1] = stays
+    return kept
+
+
+def eliminate(scores: DataFrame, tests: list[OpenTest], local_rows: int = 200_000) -> dict[str, dict[str, list[float]]]:
+    """Kept thresholds by test and function.
+
+    Two aggregations over the pairs leave distinct scores; if these are at most `local_rows` the lookups run on the driver, else all
+    of it stays in Spark.  Both give the same candidates.
+    """
+    from .signature import collect_kept
+
+    wide = [t for t in tests if len(t.fns) > 1]
+    counts = score_counts(scores, tests).persist()
+    least = _by_functions(scores, wide).where("s1 IS NOT NULL").groupBy("tid", "f1", "f2", "label", "s1").agg(F.min(F.coalesce("s2", F.lit(-_INF))).alias("s2")).persist() if wide else None
+    try:
+        if counts.count() + (least.count() if wide else 0) > local_rows:
+            return collect_kept(prune(scores, tests), tests)
+        empty = pd.DataFrame(columns=["tid", "f1", "f2", "label", "s1", "s2"])
+        return _local_kept(counts.toPandas(), least.toPandas() if wide else empty, tests)
+    finally:
+        counts.unpersist()
+        if wide:
+            least.unpersist()

@@ -13,7 +13,7 @@ from pyspark.sql import functions as F
 from ..operators.baselines import Classifier, all_exact, expert_rules, fit_dtree, fit_svm, fit_tree
 from ..operators.candidates import candidate_tests
 from ..operators.execute import match
-from ..operators.prune import prune
+from ..operators.prune import eliminate, prune
 from ..operators.scoring import score_pairs
 from ..operators.signature import collect_kept
 from ..sources.examples import fold_of
@@ -101,7 +101,8 @@ def scaling_curve(scores: DataFrame, rules: RuleSet, sizes: list[int], naive_lim
             began = time.perf_counter()
             n_kept = n_candidates
             if method:
-                n_kept = sum(len(x) for by_fn in collect_kept(prune(some, tests, method=method), tests).values() for x in by_fn.values())
+                kept = eliminate(some, tests) if method == "fast" else collect_kept(prune(some, tests, method=method), tests)
+                n_kept = sum(len(x) for by_fn in kept.values() for x in by_fn.values())
             eliminated = time.perf_counter() - began
             began = time.perf_counter()
             _, found = fit_scores(some, rules, prune=method)

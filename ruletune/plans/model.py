@@ -10,6 +10,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..operators.candidates import candidate_tests
+from ..operators.prune import eliminate
 from ..operators.prune import prune as prune_candidates
 from ..operators.scoring import fill_missing, score_pairs
 from ..operators.signature import collect_kept, open_signatures
@@ -55,11 +56,11 @@ def fit_scores(scores: DataFrame, rules: RuleSet, objective: Objective | None =
     began = time.perf_counter()
     scores = fill_missing(scores, missing, constant)
     tests = rules.open_tests
-    cands = candidate_tests(scores, tests)
-    n_candidates = None
-    if prune:
-        cands = prune_candidates(scores, tests, cands, prune)
-    kept = collect_kept(cands, tests)
+    if prune == "fast":
+        kept = eliminate(scores, tests)
+    else:
+        cands = candidate_tests(scores, tests)
+        kept = collect_kept(prune_candidates(scores, tests, cands, prune) if prune else cands, tests)
     pruned = time.perf_counter()
     sig = open_signatures(scores, kept, rules, local_rows)
     signed = time.perf_counter()

@@ -215,8 +215,7 @@ def _elimination(data: str) -> dict[str, Query]:
 def _signatures(spark: SparkSession, sf_dir: str, data: str, local_rows: int = 200_000, scores: DataFrame | None = None):
     scores = settled_scores(spark, sf_dir, data) if scores is None else scores
     rules = RULES[data]
-    kept = signature.collect_kept(prune.prune(scores, rules.open_tests), rules.open_tests)
-    return signature.open_signatures(scores, kept, rules, local_rows)
+    return signature.open_signatures(scores, prune.eliminate(scores, rules.open_tests), rules, local_rows)
 
 
 def _search_queries() -> dict[str, Query]:
@@ -239,7 +238,7 @@ def _search_queries() -> dict[str, Query]:
     def pruned(s: SparkSession, d: str) -> DataFrame:
         rules = RuleSet(PEOPLE_RULES.rules[:2])
         scores = settled_scores(s, d, "people")
-        kept = signature.collect_kept(prune.prune(scores, rules.open_tests), rules.open_tests)
+        kept = prune.eliminate(scores, rules.open_tests)
         sigs = signature.SparkSignatures(signature.build_signatures(scores, kept, rules), kept, rules)
         return search.exhaustive_frame(sigs, objective.FMeasure(), 3_000_000).agg(F.max("value").alias("value"))
 

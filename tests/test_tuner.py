@@ -127,6 +127,9 @@ def test_fast_equals_naive_equals_skyline(spark, seed):
     fast = keys(prune.function_fast(scores, tests, fast_t))
     assert fast == keys(prune.function_naive(scores, tests, fast_t)) == keys(prune.dominance_skyline(scores, tests, cands))
     assert fast == keys(prune.prune(scores, tests, order="ft"))
+    for limit in (0, 10_000):
+        kept = prune.eliminate(scores, tests, limit)
+        assert {(tid, fn, x) for tid, by_fn in kept.items() for fn, thetas in by_fn.items() for x in thetas} == fast
 
 
 @pytest.mark.parametrize("labels", ["none positive", "none negative", "none"])
@@ -135,6 +138,7 @@ def test_elimination_without_positives_or_negatives(spark, labels):
     scores = spark.createDataFrame(rows, "lid long, rid long, label boolean, s__x__edit double, s__x__gram2 double, s__x__jac_tok double")
     tests = [OpenTest("t", "x", FNAMES, 0.0, 1.0)]
     kept = keys(prune.prune(scores, tests))
+    assert {(tid, fn, x) for tid, by_fn in prune.eliminate(scores, tests).items() for fn, xs in by_fn.items() for x in xs} == kept
     assert kept == keys(prune.prune(scores, tests, method="naive")) and kept
     _, found = model.fit_scores(scores, RuleSet((MatchRule(tuple(tests)),)))
     assert 0 <= found.value <= 1
