@@ -22,7 +22,7 @@ from pyspark.sql.types import LongType, StructField, StructType
 from ..operators.clusters import components
 from .shared import as_bytes, map_columns, settle, small_batches, word_blocks
 
-SEED, MAX_BITS, SHINGLE = 42, 3, 3
+SEED, MAX_BITS, SHINGLE, HOT = 42, 3, 3, 1000
 _CHUNK = 1 << 15
 
 
@@ -73,13 +73,17 @@ def hamming_links(fps: DataFrame, max_bits: int = MAX_BITS) -> DataFrame:
 def labelled(docs: DataFrame, max_bits: int = MAX_BITS) -> DataFrame:
     """(doc_id, fp, label, component_id) for every row: label is the component's smallest fingerprint, component_id its smallest id."""
     rows = settle(fingerprints(docs))
-    groups = settle(rows.groupBy("fp").agg(F.min("doc_id").alias("first")))
+    groups = settle(rows.groupBy("fp").agg(F.min("doc_id").alias("first"), F.count("*").alias("n")))
     found = components(hamming_links(groups.select("fp"), max_bits)).withColumnRenamed("node", "fp")
     linked = groups.join(found, "fp")
     owners = linked.groupBy("label").agg(F.min("first").alias("owner"))
     moved = linked.join(owners, "label").select("fp", "label", "owner")
-    own = groups.join(moved, "fp", "left").select("fp", F.coalesce("label", "fp").alias("label"), F.coalesce("owner", "first").alias("component_id"))
-    return rows.join(own, "fp").select("doc_id", "fp", "label", "component_id")
+    own = groups.join(moved, "fp", "left").select("fp", F.coalesce("label", "fp").alias("label"), F.coalesce("owner", "first").alias("component_id"), "n")
+    # A fingerprint with a thousandth of all rows or more is hot; there are at most HOT of them, so they travel and their rows stay.
+    total = groups.agg(F.sum("n")).first()[0] or 0
+    hot, cold = F.broadcast(own.where(F.col("n") * HOT >= total)), own.where(F.col("n") * HOT < total)
+    found = rows.join(hot, "fp").unionByName(rows.join(F.broadcast(own.where(F.col("n") * HOT >= total).select("fp")), "fp", "left_anti").join(cold, "fp"))
+    return found.select("doc_id", "fp", "label", "component_id")
 
 
 def near_duplicates(docs: DataFrame, max_bits: int = MAX_BITS) -> DataFrame:
