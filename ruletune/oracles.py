@@ -230,7 +230,10 @@ n AS (SELECT p.lid, p.a, q.a AS b, p.x, q.x AS y FROM p JOIN p q ON q.lid = p.li
     total = lambda x: f"list_reduce(list_prepend(0.0::DOUBLE, {x}), lambda s, t: s + t)"
     dot = lambda a, b: total(f"list_transform(range(1, len({a}) + 1), lambda i: {a}[i]::DOUBLE * {b}[i]::DOUBLE)")
     vec = f"greatest(0.0::DOUBLE, least(1.0::DOUBLE, (1.0::DOUBLE + {dot('a', 'b')} / (sqrt({dot('a', 'a')}) * sqrt({dot('b', 'b')}))) / 2.0::DOUBLE))"
+    values = ", ".join(f"({e!r}::DOUBLE)" for _, _, y, e, _ in running.rows() if y)
     return {
+        "udtf_gram_rows": f"SELECT gram, count(*) AS n FROM (SELECT unnest({grams('p_name')}) AS gram FROM part) GROUP BY gram",
+        "udtf_candidate_rows": f"SELECT theta, (row_number() OVER (ORDER BY theta DESC))::INT AS rk FROM (SELECT v AS theta FROM (VALUES {values}) AS t(v) UNION SELECT 1.0::DOUBLE)",
         "sim_edit_parts": sql([parts], f"SELECT lid, {edit('a', 'b')} AS score FROM n"),
         "sim_within_edit_parts": sql([parts], f"SELECT lid, {edit('a', 'b')} >= 0.6::DOUBLE AS within FROM n"),
         "sim_gram_parts": sql([parts, gram], f"SELECT lid, {jaccard('a', 'b')} AS score FROM g"),

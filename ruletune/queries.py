@@ -8,6 +8,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from .functions import similarity as sim
+from .functions import tables as table_functions
 from .operators import baselines, candidates, clusters, execute, prune, relational, scoring, signature
 from .plans import evaluate, model, objective, search
 from .plans.rules import BoundTest, MatchRule, RuleSet, parse_rules, score_name
@@ -128,7 +129,19 @@ def _sims() -> dict[str, Query]:
         _next_parts(s, d).createOrReplaceTempView("next_parts")
         return s.sql("SELECT lid, sim_edit(a, b) AS edit, sim_jaccard(tok(a), tok(b)) AS jac, sim_dice(qgrams(a, 2), qgrams(b, 2)) AS dice FROM next_parts")
 
+    def gram_rows(s: SparkSession, d: str) -> DataFrame:
+        table_functions.register_table_functions(s)
+        tables.register_views(s, d, ["part"])
+        return s.sql("SELECT gram, count(*) AS n FROM part, LATERAL qgram_rows(p_name, 2) GROUP BY gram")
+
+    def candidate_rows(s: SparkSession, d: str) -> DataFrame:
+        table_functions.register_table_functions(s)
+        running.scores(s).createOrReplaceTempView("wx_pairs")
+        return s.sql("SELECT theta, rk FROM (SELECT collect_list(s__name__edit) AS x FROM wx_pairs WHERE label), LATERAL candidate_rows(x, 0D, 1D)")
+
     return {
+        "udtf_gram_rows": gram_rows,
+        "udtf_candidate_rows": candidate_rows,
         "sim_edit_parts": on(_next_parts, sim.sim_edit),
         "sim_within_edit_parts": lambda s, d: _next_parts(s, d).select("lid", sim.within_edit(a(), b(), 0.6).alias("within")),
         "sim_gram_parts": on(_next_parts, gram),
