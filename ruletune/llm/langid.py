@@ -116,6 +116,7 @@ def train(docs: DataFrame, per_lang: int = 4000, seed: int = 17) -> LanguageMode
     sample = known.where(unit_hash(seed, "doc_id") < rate).where("text IS NOT NULL")
     at = {x: i for i, x in enumerate(langs)}
 
+    # The scan keeps its own tasks; the bounded sample is dealt over a few, so that few partial tables are summed.
     def make() -> Callable[..., list]:
         def work(names, texts):
             sums: dict[int, np.ndarray] = {}
@@ -127,7 +128,7 @@ def train(docs: DataFrame, per_lang: int = 4000, seed: int = 17) -> LanguageMode
 
         return work
 
-    parts = map_columns(sample.coalesce(16), ["lang", "text"], "lang int, bucket int, n long", make).groupBy("lang", "bucket").agg(F.sum("n").alias("n"))
+    parts = map_columns(sample.select("lang", "text").repartition(16), ["lang", "text"], "lang int, bucket int, n long", make).groupBy("lang", "bucket").agg(F.sum("n").alias("n"))
     table = parts.toPandas()  # at most languages x buckets rows
     counts = np.zeros((_BUCKETS, len(langs)))
     counts[table["bucket"].to_numpy(dtype=np.int64), table["lang"].to_numpy(dtype=np.int64)] = table["n"].to_numpy(dtype=float)
