@@ -189,7 +189,7 @@ def register_similarity(key: str, score: Pair, form: str = "raw", kind: str = "o
 for _key, _score, _form, _kind in (
     ("eq", sim_eq, "raw", "exact"), ("edit", sim_edit, "text", "edit"), ("jac_tok", sim_jaccard, "tok", "set"), ("gram2", sim_jaccard, "gram2", "set"), ("gram3", sim_jaccard, "gram3", "set"),
     ("cos_tok", sim_cosine, "tok", "set"), ("cos_gram", sim_cosine, "gram2", "set"), ("dice_tok", sim_dice, "tok", "set"), ("dice_gram", sim_dice, "gram2", "set"), ("ovl_tok", sim_overlap, "tok", "opaque"),
-    ("contain_tok", sim_containment, "tok", "opaque"), ("num_rel", sim_num, "raw", "numeric"), ("date_days", sim_date, "raw", "opaque"), ("vec_cos", sim_vec, "raw", "vector"), ("jaro_winkler", sim_jaro, "text", "opaque"),
+    ("contain_tok", sim_containment, "tok", "opaque"), ("num_rel", sim_num, "raw", "numeric"), ("date_days", sim_date, "raw", "opaque"), ("vec_cos", sim_vec, "raw", "vector"), ("jac_set", sim_jaccard, "raw", "set"), ("jaro_winkler", sim_jaro, "text", "opaque"),
 ):
     register_similarity(_key, _score, _form, _kind)
 register_similarity("edit_gram", lambda a, b: sim_combine([(sim_edit(a, b), 1.0), (sim_jaccard(qgrams(a), qgrams(b)), 1.0)]), "text")

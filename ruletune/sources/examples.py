@@ -2,13 +2,15 @@
 
 from __future__ import annotations
 
+from collections.abc import Callable
+
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions.similarity import once, tok
 from ..operators.relational import neighbour_pairs
 from .dirty import digest, dirty_parts, dirty_people, docs_keys
-from .tables import load
+from .tables import load, settled
 
 
 def all_pairs(df: DataFrame, max_pairs: int = 5_000_000) -> DataFrame:
@@ -100,21 +102,53 @@ def people(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame]:
     return df, label(positive_pairs(df), near)
 
 
-def copied_documents(spark: SparkSession, sf_dir: str, share: float = 0.5) -> DataFrame:
-    """(lid, rid) of documents whose sampled five-word shingles (one of 16, by digest) have a Jaccard similarity of `share` or more."""
+def _five_words(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """(rid, w, every): the words of each text, and a digest of the up to five words from each place."""
     texts = load(spark, sf_dir, "documents").select(F.col("doc_id").alias("rid"), "text").where("text IS NOT NULL")
     docs = once(texts, "w", F.filter(F.split(F.lower("text"), r"\s+"), lambda x: x != "")).drop("text")
     # By single elements: a slice for each place would copy the array each time.
-    every = F.transform("w", lambda x, i: F.md5(F.concat_ws(" ", x, *(F.get("w", i + j) for j in range(1, 5))).cast("binary")))
-    shingles = F.slice(every, F.lit(1), F.greatest(F.lit(1), F.size("w") - 4))
+    return docs.withColumn("every", F.transform("w", lambda x, i: F.md5(F.concat_ws(" ", x, *(F.get("w", i + j) for j in range(1, 5))).cast("binary"))))
+
+
+def sampled_copies(spark: SparkSession, sf_dir: str, share: float = 0.5) -> DataFrame:
+    """(lid, rid) of documents whose sampled five-word shingles (one of 16, by digest) have a Jaccard similarity of `share` or more.
+
+    The truth of the queries whose SQL is written on this sample; `copied_documents` is the whole one.
+    """
+    docs = _five_words(spark, sf_dir)
+    shingles = F.slice("every", F.lit(1), F.greatest(F.lit(1), F.size("w") - 4))
     kept = once(docs.where(F.size("w") >= 5), "s", F.array_distinct(F.filter(shingles, lambda d: F.substring(d, 1, 1) == "0"))).select("rid", "s")
     sized = kept.select("rid", F.size("s").alias("n"), F.explode("s").alias("d"))
     shared = sized.select(F.col("rid").alias("lid"), F.col("n").alias("m"), "d").join(sized, "d").where("lid < rid").groupBy("lid", "rid", "n", "m").agg(F.count("*").alias("c"))
     return shared.where(F.col("c") >= F.lit(share) * (F.col("n") + F.col("m") - F.col("c"))).select("lid", "rid")
 
 
-def documents(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame]:
+def copied_documents(spark: SparkSession, sf_dir: str, share: float = 0.5) -> DataFrame:
+    """(lid, rid) of documents whose sets of all five-word shingles have a Jaccard similarity of `share` or more.
+
+    A text of fewer words is one shingle, so it is a copy of equal texts only.  Equal sets are compared once; their pairs come back after.
+    """
+    from ..operators.execute import JoinTask, candidate_pairs
+    from ..plans.rules import BoundTest, score_name
+    from ..operators.scoring import score_pairs
+
+    docs = _five_words(spark, sf_dir)
+    # A text without words has one shingle too, the empty one.
+    shingles = F.when(F.size("w") > 0, F.slice("every", F.lit(1), F.greatest(F.lit(1), F.size("w") - 4))).otherwise(F.array(F.lit("")))
+    sets = once(docs, "s", F.array_sort(F.array_distinct(shingles))).select("rid", "s", F.sha2(F.concat_ws("", "s"), 256).alias("key"))
+    sets = settled(sets)
+    owners = settled(sets.groupBy("key").agg(F.min("rid").alias("owner")))
+    kinds = settled(sets.join(owners.select(F.col("owner").alias("rid")), "rid", "left_semi").select("rid", "s"))
+    task = JoinTask(0, (), BoundTest("s", "jac_set", share), "set")
+    near = score_pairs(candidate_pairs(kinds, task), kinds, [("s", "jac_set")]).where(F.col(score_name("s", "jac_set")) >= share)
+    near = near.select(F.col("lid").alias("a"), F.col("rid").alias("b")).union(owners.select(F.col("owner").alias("a"), F.col("owner").alias("b")))
+    members = settled(sets.select("rid", "key").join(owners, "key").select("rid", "owner"))
+    both = near.join(members.select(F.col("owner").alias("a"), F.col("rid").alias("x")), "a").join(members.select(F.col("owner").alias("b"), F.col("rid").alias("y")), "b")
+    return both.where("a < b OR x < y").select(F.least("x", "y").alias("lid"), F.greatest("x", "y").alias("rid"))
+
+
+def documents(spark: SparkSession, sf_dir: str, copies: Callable[[SparkSession, str], DataFrame] = copied_documents) -> tuple[DataFrame, DataFrame]:
     """The document keys and their examples: negatives are neighbours of one language, and of one language and length class."""
     df = docs_keys(spark, sf_dir)
     near = neighbour_pairs(df, [F.col("lang")], 3, "la", buckets=16).union(neighbour_pairs(df, [F.col("lang"), F.floor(F.log2(F.col("n_chars") + 1) * 2)], 3, "le", buckets=1))
-    return df, label(copied_documents(spark, sf_dir), near)
+    return df, label(copies(spark, sf_dir), near)

@@ -294,6 +294,24 @@ def test_two_relations(spark):
 # --- examples and sources ---
 
 
+def test_copied_documents_equal_brute_force(spark, tmp_path):
+    rng = random.Random(4)
+    base = [[f"w{rng.randrange(500)}" for _ in range(n)] for n in (3, 6, 12, 20, 20, 64, 200)]
+    texts = [None, "", " ", "Two words", "two  WORDS", "two words more"]
+    for words in base:
+        for edits in (0, 0, 1, 2, 5):
+            now = list(words)
+            for _ in range(edits):
+                now[rng.randrange(len(now))] = f"x{rng.randrange(9)}"
+            texts.append(" ".join(now))
+    spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").write.parquet(f"file://{tmp_path}/documents.parquet")
+    words = {i: t.lower().split() for i, t in enumerate(texts) if t is not None}
+    sets = {i: {" ".join(w[j : j + 5]) for j in range(max(1, len(w) - 4))} for i, w in words.items()}
+    expected = {(i, j) for i in sets for j in sets if i < j and 2 * len(sets[i] & sets[j]) >= len(sets[i] | sets[j])}
+    found = [tuple(r) for r in examples.copied_documents(spark, f"file://{tmp_path}").collect()]
+    assert set(found) == expected and len(found) == len(expected) > 20
+
+
 def test_example_checks(spark):
     df = spark.createDataFrame([(i,) for i in range(5)], "rid long")
     bad = spark.createDataFrame([(0, 1, True), (1, 0, True), (0, 1, False), (2, 2, True), (3, 9, False), (1, 2, None)], "lid long, rid long, label boolean")
