@@ -177,15 +177,51 @@ def estimated_pairs(df: DataFrame, attrs: list[str]) -> int:
     return int(counts.agg(F.sum(F.col("c") * (F.col("c") - 1) / 2)).first()[0] or 0)
 
 
+def _absent(rule: MatchRule) -> list[Column]:
+    """For each test of `rule` that can drive a join: that a record has no value for it.  Other tests: never."""
+    kinds = [similarity(t.fn).kind if t.theta > 0 else "" for t in rule.tests]
+    value = lambda t, kind: F.col(t.attr).cast("double") if kind == "numeric" else F.col(t.attr)
+    return [value(t, kind).isNull() if kind in ("exact", "set", "edit", "numeric") else F.lit(False) for t, kind in zip(rule.tests, kinds, strict=True)]
+
+
+def passing_pairs(df: DataFrame, index: int, rule: MatchRule, right: DataFrame | None = None, whole: bool = True, max_pairs: int = 5_000_000) -> DataFrame:
+    """(lid, rid) that may match where absent values pass; no match of the rule is missing.
+
+    Records are parted by which tested values they lack; two parts are joined on the tests for which both have values.  Where no test is
+    left, every pair of the two parts holds (with `whole`; else none does), so nothing but the result grows.
+    """
+    lacks = F.array(*(a.cast("int") for a in _absent(rule)))
+    sides = [d.withColumn("_lacks", lacks) for d in (df, df if right is None else right)]
+    found = [sorted(tuple(r["_lacks"]) for r in d.select("_lacks").distinct().collect()) for d in sides]
+    part = lambda d, p: d.where(F.col("_lacks") == F.array(*map(F.lit, p))).drop("_lacks")
+    out = df.sparkSession.createDataFrame([], df.select(F.col("rid").alias("lid"), "rid").schema)
+    for p in found[0]:
+        for q in found[1]:
+            if right is None and p > q:
+                continue
+            left, other = part(sides[0], p), None if right is None and p == q else part(sides[1], q)
+            tests = tuple(t for t, x, y in zip(rule.tests, p, q, strict=True) if not x and not y)
+            if tests:
+                pairs = candidate_pairs(left, plan_rule(index, MatchRule(tests)), other, max_pairs)
+            elif whole:
+                pairs = left.select(F.col("rid").alias("lid")).crossJoin((left if other is None else other).select("rid"))
+                pairs = pairs.where("lid < rid") if other is None else pairs
+            else:
+                continue
+            if right is None and other is not None:
+                pairs = pairs.select(F.least("lid", "rid").alias("lid"), F.greatest("lid", "rid").alias("rid"))
+            out = out.unionByName(pairs)
+    return out
+
+
 def match(df: DataFrame, rules: RuleSet, strategy: str = "auto", right: DataFrame | None = None, missing: str = "fail", max_pairs: int = 5_000_000) -> DataFrame:
     """(lid, rid, rules): the pairs that match, and the numbers of the rules that hold for them.
 
     `auto` drives a rule by its exact keys alone if they leave few candidates, else with a filter too.  With a policy that lets null
-    scores pass, filters could lose matches, so all pairs are verified, within `max_pairs`.
+    scores pass, records are parted by what they lack (`passing_pairs`), whatever the strategy, unless it is `nested`.
     """
     rules.check(df)
-    if missing != "fail":
-        strategy = "nested"
+    passes = missing in ("pass", "drop_test") and strategy != "nested"
     found = None
     few = 50 * max(1, df.count()) if strategy == "auto" else 0
     for i, rule in enumerate(rules.rules):
@@ -193,7 +229,8 @@ def match(df: DataFrame, rules: RuleSet, strategy: str = "auto", right: DataFram
         if strategy == "auto" and task.exact and task.driver and estimated_pairs(df, list(task.exact)) <= few:
             task = JoinTask(i, task.exact, None, "equi")
         one = RuleSet((rule,))
-        pairs = score_pairs(candidate_pairs(df, task, right, max_pairs), df, one, right).where(one.predicate(missing)).select("lid", "rid", F.lit(i).alias("rule"))
+        near = passing_pairs(df, i, rule, right, missing == "pass", max_pairs) if passes else candidate_pairs(df, task, right, max_pairs)
+        pairs = score_pairs(near, df, one, right).where(one.predicate(missing)).select("lid", "rid", F.lit(i).alias("rule"))
         found = pairs if found is None else found.unionByName(pairs)
     grouped = found.groupBy("lid", "rid").agg(F.array_sort(F.collect_set("rule")).alias("rules"))
     return grouped.where(F.size("rules") >= rules.min_votes) if rules.min_votes > 1 else grouped

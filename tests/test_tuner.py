@@ -284,6 +284,19 @@ def test_filter_joins_equal_nested_loop(spark, theta):
     assert sorted(map(str, execute.match(df, rules, "numeric").collect())) == sorted(map(str, execute.match(df, rules, "nested").collect()))
 
 
+@pytest.mark.parametrize("missing", ["pass", "drop_test", "constant"])
+def test_missing_values_need_no_nested_loop(spark, missing):
+    rng = random.Random(8)
+    maybe = lambda x: None if rng.random() < 0.3 else x
+    rows = [(i, maybe(rng.choice(["ab cd", "ab ce", "zz", ""])), maybe(rng.choice("pq")), maybe(rng.choice([0.0, -3.0, 1.0, 1.1, 2.0]))) for i in range(60)]
+    df = spark.createDataFrame(rows, "rid long, name string, code string, size double").persist()
+    rules = parse_rules("name edit >= 0.7 & code =\nname gram2 >= 0.5 & size num_rel >= 0.9\ncode = & size num_rel >= 0.9")
+    for right in (None, df.where("rid % 3 = 0")):
+        got = lambda **how: sorted(map(str, execute.match(df, rules, right=right, missing=missing, **how).collect()))  # noqa: B023, E731
+        whole = got(strategy="nested")
+        assert got(max_pairs=10) == whole and len(whole) > 100
+
+
 def test_two_relations(spark):
     left = spark.createDataFrame([(1, "ab cd", "x"), (2, "zz", "x")], "rid long, name string, code string")
     right = spark.createDataFrame([(1, "cd ab", "x"), (7, "ab ef", "y")], "rid long, name string, code string")
