@@ -73,8 +73,13 @@ def hamming_links(fps: DataFrame, max_bits: int = MAX_BITS) -> DataFrame:
 def labelled(docs: DataFrame, max_bits: int = MAX_BITS) -> DataFrame:
     """(doc_id, fp, label, component_id) for every row: label is the component's smallest fingerprint, component_id its smallest id."""
     rows = settle(fingerprints(docs))
+    return labels_of(rows, lambda groups: hamming_links(groups.select("fp"), max_bits))
+
+
+def labels_of(rows: DataFrame, links: Callable[[DataFrame], DataFrame]) -> DataFrame:
+    """The same from rows (doc_id, fp) and a function from the distinct `fp` to their links (a, b)."""
     groups = settle(rows.groupBy("fp").agg(F.min("doc_id").alias("first"), F.count("*").alias("n")))
-    found = components(hamming_links(groups.select("fp"), max_bits)).withColumnRenamed("node", "fp")
+    found = components(links(groups)).withColumnRenamed("node", "fp")
     linked = groups.join(found, "fp")
     owners = linked.groupBy("label").agg(F.min("first").alias("owner"))
     moved = linked.join(owners, "label").select("fp", "label", "owner")
@@ -91,12 +96,12 @@ def near_duplicates(docs: DataFrame, max_bits: int = MAX_BITS) -> DataFrame:
     return labelled(docs, max_bits).select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
 
 
-def _with_fingerprint(docs: DataFrame, name: str) -> DataFrame:
+def _with_fingerprint(docs: DataFrame, name: str, fp: Callable[[bytes | None], int]) -> DataFrame:
     at = docs.columns.index("text")
 
     def run(batches):
         for batch in small_batches(batches):
-            prints = np.array([fingerprint(t) for t in as_bytes(batch.column(at))], dtype=np.uint64).view(np.int64)
+            prints = np.array([fp(t) for t in as_bytes(batch.column(at))], dtype=np.uint64).view(np.int64)
             yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(prints)], names=[*batch.schema.names, name])
 
     return docs.mapInArrow(run, StructType([*docs.schema.fields, StructField(name, LongType())]))
@@ -108,7 +113,12 @@ def keep_one(docs: DataFrame, max_bits: int = MAX_BITS) -> DataFrame:
     Ids that stand on one row each, nearly all, are joined alone; rows that share an id, or lack one, are told apart by their
     fingerprints, which are made anew for them.
     """
-    found = settle(labelled(docs, max_bits))
+    return keep_first(docs, labelled(docs, max_bits), fingerprint)
+
+
+def keep_first(docs: DataFrame, found: DataFrame, fp: Callable[[bytes | None], int]) -> DataFrame:
+    """The same from the labels (doc_id, fp, label) of all rows; `fp` makes a text's fingerprint."""
+    found = settle(found)
     best = found.groupBy("label").agg(F.min(F.struct(F.col("doc_id").isNull().alias("last"), "doc_id", "fp")).alias("k")).select("k.doc_id", "k.fp")
     shared = settle(found.groupBy("doc_id").agg(F.count("*").alias("n")).where("n > 1 OR doc_id IS NULL").select("doc_id"))
     kept = docs.join(best.join(shared, "doc_id", "left_anti").where("doc_id IS NOT NULL").select("doc_id"), "doc_id", "left_semi")
@@ -118,6 +128,6 @@ def keep_one(docs: DataFrame, max_bits: int = MAX_BITS) -> DataFrame:
     while name in docs.columns:
         name += "_"
     ids, keys = shared.withColumnRenamed("doc_id", "_id"), best.select(F.col("doc_id").alias("_id"), F.col("fp").alias("_key"))
-    rest = _with_fingerprint(docs.join(ids, F.col("doc_id").eqNullSafe(F.col("_id")), "left_semi"), name)
+    rest = _with_fingerprint(docs.join(ids, F.col("doc_id").eqNullSafe(F.col("_id")), "left_semi"), name, fp)
     rest = rest.join(keys, F.col("doc_id").eqNullSafe(F.col("_id")) & (F.col(name) == F.col("_key")), "left_semi").dropDuplicates(["doc_id", name])
     return kept.unionByName(rest.drop(name))

@@ -4,7 +4,7 @@ from collections import Counter
 import xxhash
 from pyspark.sql import functions as F
 
-from ruletune.llm import simhash
+from ruletune.llm import copies, simhash
 
 
 def plain_fingerprint(text):
@@ -99,3 +99,32 @@ def test_rows_that_share_an_id_are_told_apart(spark):
     rows = [(5, "alpha beta gamma delta"), (5, "quite another text of words"), (3, "alpha beta gamma delta"), (None, "third text with no id at all"), (None, "third text with no id at all"), (None, "alpha beta gamma delta")]
     kept = sorted(map(str, [tuple(r) for r in simhash.keep_one(spark.createDataFrame(rows, "doc_id long, text string")).collect()]))
     assert kept == sorted(map(str, [rows[1], rows[2], rows[3]]))
+
+
+def test_kept_copies_equal_brute_force(spark, tiny):
+    docs = spark.read.parquet(f"{tiny}/documents.parquet").select("doc_id", "text")
+    rng, rows = random.Random(5), [(r["doc_id"], r["text"]) for r in docs.collect()]
+    for i, n in enumerate((3, 6, 30, 60, 60, 120, 250)):
+        words = [f"w{rng.randrange(900)}" for _ in range(n)]
+        for j, edits in enumerate((0, 0, 1, 1, 1, 2, 2, 3, 4)):
+            now = list(words)
+            for _ in range(edits):
+                now[rng.randrange(n)] = f"x{rng.randrange(9)}"
+            rows.append((10_000 + 100 * i + j, " ".join(now)))
+    sets = {}
+    for i, text in rows:
+        w = text.encode().lower().split()
+        sets[i] = {b" ".join(w[j : j + 5]) for j in range(max(1, len(w) - 4))}
+    alike = lambda a, b: 10 * len(sets[a] & sets[b]) >= 8 * len(sets[a] | sets[b])
+    expected = set(plain_components(sorted(sets), alike).values())
+    found = [r["doc_id"] for r in copies.keep_one(spark.createDataFrame(rows, docs.schema)).collect()]
+    assert set(found) == expected and len(found) == len(expected) < len(rows) - 20
+    by_bits = {r["doc_id"] for r in simhash.keep_one(spark.createDataFrame(rows, docs.schema)).collect()}
+    assert by_bits - expected, "copies that fingerprints leave apart"
+
+
+def test_kept_copies_on_odd_rows(spark, odd_docs, no_docs):
+    kept = copies.keep_one(odd_docs)
+    assert kept.columns == odd_docs.columns
+    ids = Counter(r["doc_id"] for r in kept.collect())
+    assert ids[6] == 1 and ids[1] == 1 and ids[2] == 0 and ids[None] == 1 and copies.keep_one(no_docs).count() == 0
