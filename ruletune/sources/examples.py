@@ -41,10 +41,10 @@ def blocking_recall(pairs: DataFrame, positives: DataFrame) -> DataFrame:
     return kept.agg(F.count("*").alias("n_pos"), F.count("kept").alias("n_kept")).crossJoin(F.broadcast(pairs.agg(F.count("*").alias("n_pairs")))).select("n_pairs", "n_pos", "n_kept")
 
 
-def canopy_pairs(df: DataFrame, attr: str, max_df: int = 20) -> DataFrame:
-    """(lid, rid) that share a token which at most `max_df` records have: overlapping loose blocks without a frequent one."""
+def canopy_pairs(df: DataFrame, attr: str, max_df: int | None = 20) -> DataFrame:
+    """(lid, rid) that share a token which at most `max_df` records have: overlapping loose blocks without a frequent one; None: any shared token."""
     tokens = df.select("rid", F.explode(tok(F.col(attr))).alias("t"))
-    rare = tokens.groupBy("t").agg(F.count("*").alias("n")).where(F.col("n").between(2, max_df)).select("t")
+    rare = tokens.groupBy("t").agg(F.count("*").alias("n")).where(F.col("n") > 1 if max_df is None else F.col("n").between(2, max_df)).select("t")
     side = tokens.join(rare, "t")
     return side.withColumnRenamed("rid", "lid").join(side, "t").where("lid < rid").select("lid", "rid").distinct()
 

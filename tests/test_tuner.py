@@ -325,6 +325,12 @@ def test_copied_documents_equal_brute_force(spark, tmp_path):
     assert set(found) == expected and len(found) == len(expected) > 20
 
 
+def test_canopies_of_frequent_tokens(spark):
+    df = spark.createDataFrame([(i, f"often w{i}") for i in range(30)], "rid long, title string")
+    assert examples.canopy_pairs(df, "title").count() == 0
+    assert examples.canopy_pairs(df, "title", None).count() == 30 * 29 // 2
+
+
 def test_example_checks(spark):
     df = spark.createDataFrame([(i,) for i in range(5)], "rid long")
     bad = spark.createDataFrame([(0, 1, True), (1, 0, True), (0, 1, False), (2, 2, True), (3, 9, False), (1, 2, None)], "lid long, rid long, label boolean")
