@@ -95,6 +95,7 @@ def scan(docs: DataFrame, known: DataFrame | None = None, notices: dict[str, str
     lines.pop("", None)
     longest = max((len(x.split()) for x in lines), default=0)
     heads = {x.split()[0] for x in lines}
+    heads |= {k.split()[0] for k, v in EQUIVALENT.items() if v.split()[0] in heads}
 
     def make() -> Callable[..., list]:
         def noticed(text: str | None) -> str:

@@ -133,6 +133,11 @@ def test_licence_forms():
     assert licences.digest(None) is licences.digest("  ...  ") is None
 
 
+def test_notices_in_other_spellings(spark):
+    docs = spark.createDataFrame([(1, "a\nLicenced under CC BY 4.0.\nb")], "doc_id long, text string")
+    assert licences.scan(docs).first()["notices"] == "CC-BY-4.0"
+
+
 def test_licence_scan(spark, odd_docs, no_docs):
     texts = [(1, licences.LICENCES["ISC"].lower()), (2, "Some prose.\nReleased under the  MIT Licence!\nMore."), (3, "Released under the MIT License. And more"), (4, None), (5, "Licensed under CC BY-NC 4.0.")]
     found = {r["doc_id"]: r for r in licences.scan(spark.createDataFrame(texts, "doc_id long, text string")).collect()}
