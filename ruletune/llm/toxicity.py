@@ -33,8 +33,11 @@ LEVEL, CACHE, TOP, ORDINARY, LONGEST = 19, 100_000, 5, 3000, 120
 
 
 def tokens(text: bytes | None) -> list[bytes]:
-    """Lower-case runs of letters and of bytes beyond ASCII."""
-    return _OTHER.sub(b" ", (text or b"").lower()).split()
+    """Lower-case runs of letters and of bytes beyond ASCII; of a run longer than a window, the consecutive windows."""
+    words = _OTHER.sub(b" ", (text or b"").lower()).split()
+    if all(len(w) <= LONGEST for w in words):
+        return words
+    return [w[i : i + LONGEST] for w in words for i in range(0, len(w), LONGEST)]
 
 
 def _unit(word: bytes) -> bytes:

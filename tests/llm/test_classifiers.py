@@ -60,6 +60,11 @@ def test_toxic_windows_by_compression():
     assert read(None) == read(b"") and read(b"")[0] < 0.5
 
 
+def test_every_byte_lies_in_a_window():
+    text = "é".encode() * 500 + b" end"
+    assert b"".join(toxicity.tokens(text)) == text.replace(b" ", b"") and max(map(len, toxicity.tokens(text))) <= toxicity.LONGEST
+
+
 def test_toxicity_odd_rows(spark, odd_docs, no_docs):
     none = spark.createDataFrame([], LABELS)
     some = spark.createDataFrame([(6, 1, 1), (9, 0, 0), (None, 1, 1), (4, None, None), (6, 1, 1)], LABELS)
