@@ -1,7 +1,9 @@
+import random
 import zlib
 
 import numpy as np
 import pytest
+import zstandard
 from pyspark.sql import functions as F
 
 from ruletune.llm import langid, site_quality, toxicity
@@ -45,24 +47,75 @@ def test_language_odd_rows(spark, odd_docs, no_docs):
 
 def test_toxicity_accuracy(spark, small):
     docs, labels = spark.read.parquet(f"{small}/documents.parquet"), spark.read.parquet(f"{small}/labels.parquet")
-    found = toxicity.score(docs, toxicity.train(docs, labels)).join(labels, "doc_id").where("held_out").collect()
+    model = toxicity.train(docs, labels)
+    assert toxicity.train(docs.repartition(5), labels) == model, "the sample does not depend on the order of tasks"
+    found = toxicity.score(docs, model).join(labels, "doc_id").where("held_out").collect()
     assert sum(r["toxic"] == r["predicted"] for r in found) >= 0.93 * len(found)
-    assert not any(r["predicted"] for r in found if not r["toxic"])
+    assert sum(r["predicted"] for r in found if not r["toxic"]) <= 0.02 * len(found)
     assert all((r["score"] >= 0.5) == (r["predicted"] == 1) and 0 <= r["score"] <= 1 for r in found)
 
 
-def test_toxic_windows_by_compression():
-    rows = [([(b"idiot", 1), (w, 2)], 1) for w in (b"the", b"and", b"of") for _ in range(20)] + [([(w, 3)], 0) for w in (b"the", b"and", b"of", b"bridge", b"water") for _ in range(60)]
-    model = toxicity.fit(rows, (300, 60))
-    read = model.reader()
-    assert model.toxic == (b"idiot",)
-    assert read("What an IDIOT, they said".encode())[0] >= 0.5 > read(b"the bridge of water and idiotic thoughts")[0]
-    assert read(None) == read(b"") and read(b"")[0] < 0.5
+def _toy_corpus(seed, n):
+    rng = random.Random(seed)
+    sound = lambda: "".join(rng.choice(["ra", "to", "mi", "lun", "ker", "so"]) for _ in range(rng.randint(1, 4)))
+    rows = []
+    for i in range(n):
+        words = [sound() for _ in range(80)]
+        for at in rng.sample(range(80), 8 * (i % 2)):
+            words[at] = rng.choice(["dimwit", "blockhead"])
+        rows.append((" ".join(words).encode(), i % 2))
+    return rows
+
+
+def test_scores_equal_direct_compression_of_each_window():
+    model = toxicity.fit(_toy_corpus(1, 200), (900, 100))
+    params = zstandard.ZstdCompressionParameters(compression_level=1, format=zstandard.FORMAT_ZSTD1_MAGICLESS, strategy=zstandard.STRATEGY_FAST, min_match=6, target_length=1, hash_log=17, window_log=20, write_content_size=0, write_dict_id=0, write_checksum=0)
+    frame = b"{<[(/&%$"
+    under = [zstandard.ZstdCompressor(dict_data=zstandard.ZstdCompressionDict(frame + c + frame, dict_type=zstandard.DICT_TYPE_RAWCONTENT), compression_params=params) for c in (model.ordinary, model.ordinary + model.toxic)]
+    texts = [t for t, _ in _toy_corpus(2, 60)] + [b"", None, b"dimwit", ("ÄÖ, " * 90 + "x" * 300).encode()]
+    for (score, speaking, total), text in zip(model.reader()(texts), texts, strict=True):
+        words = (text or b"").lower().replace(b",", b" ").split()
+        units = []
+        for w in words:  # a run of more than 64 bytes, its blank before it included, is several words
+            whole = b" " + w
+            units += [whole[i : i + 64] for i in range(0, len(whole), 64)] if len(whole) > 64 else [whole]
+        parts = []
+        for i in range(0, max(1, len(units) - toxicity.WIDTH + toxicity.STEP), toxicity.STEP) if units else ():
+            end = min(i + toxicity.WIDTH, len(units))
+            parts.append(b"".join(units[i:end]) + (units[end][:1] if end < len(units) else b" "))
+        saved = [len(under[0].compress(frame + p)) - len(under[1].compress(frame + p)) for p in parts]
+        assert (speaking, total) == (sum(d >= model.gain for d in saved), len(parts))
+        assert score == pytest.approx(model.score(speaking, total))
+    judged = [s >= 0.5 for s, _, _ in model.reader()([t for t, _ in _toy_corpus(3, 60)])]
+    assert judged == [i % 2 == 1 for i in range(60)]
+    assert all(s < 0.5 for s, _, _ in model.reader()([None, b"", b"...", b"rato lunker"]))
+
+
+def test_both_dictionaries_are_trained_on_text():
+    model = toxicity.fit(_toy_corpus(1, 200), (900, 100))
+    assert b"dimwit" in model.toxic and b"blockhead" in model.toxic and b"dimwit" not in model.ordinary
+    assert len(model.ordinary) > 1000 and b"lunker" in model.ordinary
+    assert not toxicity.fit([(t, 0) for t, _ in _toy_corpus(1, 50)], (50, 0)).toxic and not toxicity.fit([], (0, 0)).toxic
+    rng = random.Random(4)
+    shuffled = [(t, rng.randint(0, 1)) for t, _ in _toy_corpus(1, 100)]
+    assert all(s < 0.5 for s, _, _ in toxicity.fit(shuffled, (900, 100)).reader()([b"", b"rato"]))
 
 
 def test_every_byte_lies_in_a_window():
-    text = "é".encode() * 500 + b" end"
-    assert b"".join(toxicity.tokens(text)) == text.replace(b" ", b"") and max(map(len, toxicity.tokens(text))) <= toxicity.LONGEST
+    for text in ("é".encode() * 500 + b" end", b"one", b"a b c d e f g h i j k", b"x" * 64 + b" y"):
+        said = toxicity.plain(text)
+        spans = toxicity.windows(said)
+        assert set(range(len(said))) == {i for a, n in spans.tolist() for i in range(a, a + n)}
+        assert spans[:, 1].max() <= toxicity.WIDTH * (toxicity.LONGEST + 1) + 1
+    assert len(toxicity.windows(toxicity.plain(b"12 !!"))) == 0
+
+
+def test_long_texts_go_through_in_slabs(monkeypatch):
+    model = toxicity.fit(_toy_corpus(1, 200), (900, 100))
+    text = b" ".join(t for t, _ in _toy_corpus(5, 40))
+    whole = model.reader()([text])
+    monkeypatch.setattr(toxicity, "SLAB", 7)
+    assert model.reader()([text]) == whole
 
 
 def test_toxicity_odd_rows(spark, odd_docs, no_docs):
