@@ -1,13 +1,14 @@
 """Toxicity by compression distance: one zstandard dictionary trained on toxic text, one on ordinary text, windows of text under both.
 
 A text is cut into overlapping windows of `WIDTH` words, `STEP` words apart.  A window is compressed under the ordinary dictionary and under
-the toxic one, which has the ordinary one in front; what the second saves is the window's distance, and a window with a distance of `gain` or more speaks
+the toxic one, which has the ordinary one in front; what the second saves is the window's distance, and a window with a distance of LEAST or more speaks
 for toxicity.  Most text of a toxic document is ordinary, and so is most of a dictionary trained on it; therefore the places of the trained toxic
 dictionary stay whose `MATCH` bytes, the least that a match has, toxic training documents have beyond chance.  Each half of the training documents is
 measured under dictionaries of the other half, so no window speaks in calibration because it was learned by heart.
 
-A document's evidence is the log likelihood ratio of its number of speaking windows among all its windows, at the rates that toxic and ordinary training
-documents have; the cut above which it counts as toxic is calibrated on training rows too, and a score is the logistic function of the evidence beyond it.
+A document's evidence is the log likelihood ratio of the distances of its windows, at the rates that toxic and ordinary training documents have of each
+distance (a window that occurs again in its document speaks once); the cut above which it counts as toxic is calibrated on training rows too, and a score is
+the logistic function of the evidence beyond it.
 
 The classifier is fitted on a bounded hash sample of labelled rows that are not held out (`per_class` documents of each label in
 expectation, whole texts of up to `longest` bytes; of near copies the one of the smallest id).  Scores cover whole texts.  Null or empty text: no window, the score of no evidence, below one half.
@@ -30,8 +31,8 @@ from pyspark.sql import functions as F
 from .shared import as_bytes, held_out, map_columns, small_batches, unit_hash
 
 WIDTH, STEP, LONGEST = 6, 4, 64
-DICTIONARY, SEGMENT, MATCH = 32 << 10, 16, 6
-GAINS, CHANCE, CAUTION, SLAB = range(2, 8), 1e-8, 4.0, 1 << 17
+DICTIONARY, SEGMENT, GRAM, MATCH = 32 << 10, 16, 6, 7
+LEAST, MOST, CHANCE, CAUTION, SLAB = 3, 7, 1e-8, 4.0, 1 << 17
 #: Opens every window and both dictionaries, so that windows of any length are long enough to be compressed; no text has these bytes.
 _CARRIER = np.frombuffer(b"{<[(/&%$", dtype=np.uint8)
 #: Lower case for A-Z; a blank for any other byte of ASCII that is no letter.
@@ -99,21 +100,27 @@ class Distance:
         return np.concatenate(found) if found else np.empty(0, dtype=np.int64)
 
 
+def speaking(text: bytes, spans: np.ndarray, distances: np.ndarray) -> np.ndarray:
+    """How many different windows have a distance of LEAST, LEAST + 1, ... MOST or more; windows of equal words count once."""
+    loud = np.flatnonzero(distances >= LEAST)
+    words = {text[a : a + n]: min(d, MOST) for (a, n), d in zip(spans[loud].tolist(), distances[loud].tolist(), strict=True)}
+    return np.bincount(np.array(list(words.values()), dtype=np.int64) - LEAST, minlength=MOST - LEAST + 1)
+
+
 @dataclass(frozen=True)
 class ToxicityModel:
     ordinary: bytes
     toxic: bytes
-    gain: int
-    rates: tuple[float, float]  # speaking windows among all, in ordinary and in toxic documents
+    weights: tuple[float, ...]  # of a window of each distance from LEAST to MOST
+    silent: float  # of any other window
     cut: float
     flat: float  # the score of every text if there is no toxic dictionary
 
-    def evidence(self, speaking: int, total: int) -> float:
-        low, high = self.rates
-        return speaking * math.log(high / low) - total * (high - low)
+    def evidence(self, heard: np.ndarray, total: int) -> float:
+        return float(heard @ np.array(self.weights)) + self.silent * float(total - heard.sum())
 
-    def score(self, speaking: int, total: int) -> float:
-        return 1 / (1 + math.exp(max(-40.0, min(40.0, self.cut - self.evidence(speaking, total)))))
+    def score(self, heard: np.ndarray, total: int) -> float:
+        return 1 / (1 + math.exp(max(-40.0, min(40.0, self.cut - self.evidence(heard, total)))))
 
     def reader(self) -> Callable[[list[bytes | None]], list[tuple[float, int, int]]]:
         """A function from texts to their scores and numbers of speaking and of all windows."""
@@ -124,10 +131,11 @@ class ToxicityModel:
         def read(texts: list[bytes | None]) -> list[tuple[float, int, int]]:
             out: list[tuple[float, int, int]] = []
             for group, spans, sizes in _together(texts):
-                speaks = np.concatenate(([0], np.cumsum(distance(group, spans) >= self.gain)))
-                ends = np.cumsum(sizes)
-                counts = speaks[ends] - speaks[ends - sizes]
-                out.extend((self.score(int(k), int(n)), int(k), int(n)) for k, n in zip(counts, sizes, strict=True))
+                distances, end = distance(group, spans), 0
+                for n in sizes.tolist():
+                    heard = speaking(group, spans[end : end + n], distances[end : end + n])
+                    out.append((self.score(heard, n), int(heard.sum()), n))
+                    end += n
             return out
 
         return read
@@ -153,7 +161,7 @@ def _trained(part: list[Spanned], size: int = DICTIONARY) -> bytes:
     """A dictionary of about `size` bytes trained on the windows of some documents; empty if they are too few."""
     samples = [t[a : a + n] for t, spans in part for a, n in spans.tolist()]
     try:
-        return zstandard.train_dictionary(max(256, min(size, sum(map(len, samples)) // 4)), samples, k=SEGMENT, d=MATCH).as_bytes()
+        return zstandard.train_dictionary(max(256, min(size, sum(map(len, samples)) // 4)), samples, k=SEGMENT, d=GRAM).as_bytes()
     except zstandard.ZstdError:
         return b""
 
@@ -194,43 +202,40 @@ def _contrast(content: bytes, ordinary: list[Spanned], toxic: list[Spanned]) ->
 def fit(rows: list[tuple[bytes, int]], base: tuple[int, int]) -> ToxicityModel:
     """A model from training documents (text, label) and the numbers of ordinary and toxic labels among all training rows."""
     rate = min((base[1] + 0.5) / (sum(base) + 1), 0.49)
-    nothing = ToxicityModel(b"", b"", 0, (0.0, 0.0), 0.0, rate)
+    nothing = ToxicityModel(b"", b"", (), 0.0, 0.0, rate)
     docs = [[(t, windows(t)) for t in (plain(x) for x, y in rows if y == k) if t] for k in (0, 1)]
     if min(map(len, docs)) < 2:
         return nothing
     halves = [[docs[k][h::2] for h in (0, 1)] for k in (0, 1)]
     learn = lambda ordinary, toxic: (_trained(ordinary), _contrast(_trained(toxic), ordinary, toxic))
     measures = [Distance(*learn(halves[0][h], halves[1][h])) for h in (0, 1)]
-    found = [[measures[1 - h](t, spans) for h in (0, 1) for t, spans in halves[k][h]] for k in (0, 1)]
+    found = [[(speaking(t, spans, measures[1 - h](t, spans)), len(spans)) for h in (0, 1) for t, spans in halves[k][h]] for k in (0, 1)]
     judged, learned = _calibrated(found, (base[0] / len(docs[0]), base[1] / len(docs[1]))), learn(*docs)
     return ToxicityModel(*learned, *judged, rate) if judged and all(learned) else nothing
 
 
-def _calibrated(found: list[list[np.ndarray]], weight: tuple[float, float]) -> tuple[int, tuple[float, float], float] | None:
-    """The gain, rates and cut of least weighted error, an ordinary document that is taken for toxic counting CAUTION times; of equal errors, those of the
-    least logistic loss.  None if no gain tells the labels apart.
+def _calibrated(found: list[list[tuple[np.ndarray, int]]], weight: tuple[float, float]) -> tuple[tuple[float, ...], float, float] | None:
+    """The weights of distances and of silence, and the cut of least weighted error, an ordinary document that is taken for toxic counting CAUTION
+    times.  None if no distance is commoner in toxic documents.
     """
-    best = None
-    total = np.array([len(d) for x in found for d in x])
+    heard, total = np.array([h for x in found for h, _ in x]), np.array([n for x in found for _, n in x])
     label = np.repeat([0, 1], [len(found[0]), len(found[1])])
+    # Rates are of a distance or more, so that great ones, which are rare, have whole numbers to tell from; a greater one is worth no less.
+    low, high = ((heard[label == k][:, ::-1].cumsum(axis=1)[:, ::-1].sum(axis=0) + 0.5) / (total[label == k].sum() + 1) for k in (0, 1))
+    weights = np.maximum.accumulate(np.maximum(0.0, np.log(high / low)))
+    silent = math.log((1 - high[0]) / (1 - low[0]))
+    if weights[-1] <= 0 or silent >= 0:
+        return None
+    evidence = heard @ weights + silent * (total - heard.sum(axis=1))
     price = np.where(label == 1, weight[1], CAUTION * weight[0])
-    for gain in GAINS:
-        speaking = np.array([int((d >= gain).sum()) for x in found for d in x])
-        low, high = (float((speaking[label == k].sum() + 0.5) / (total[label == k].sum() + 1)) for k in (0, 1))
-        if high <= low:
-            continue
-        evidence = speaking * math.log(high / low) - total * (high - low)
-        order = np.argsort(-evidence, kind="stable")
-        value = evidence[order]
-        wrong = price[label == 1].sum() + np.concatenate(([0.0], np.cumsum(np.where(label == 1, -price, price)[order])))
-        possible = np.concatenate(([True], value[1:] < value[:-1], [False]))  # a cut lies between unequal evidence
-        possible[1:] &= np.concatenate((value[:-1] + value[1:], [-1.0])) / 2 > 0  # and no text without a speaking window reaches it
-        at = int(np.argmin(np.where(possible, wrong, np.inf)))
-        cut = float((value[at - 1] + value[at]) / 2) if at else float(max(value[0], 0.0) + 1)
-        loss = float((price * np.logaddexp(0, np.where(label == 1, cut - evidence, evidence - cut))).sum())
-        if best is None or wrong[at] + 1e-3 * loss < best[0]:
-            best = (wrong[at] + 1e-3 * loss, gain, (low, high), cut)
-    return best and best[1:]
+    order = np.argsort(-evidence, kind="stable")
+    value = evidence[order]
+    wrong = price[label == 1].sum() + np.concatenate(([0.0], np.cumsum(np.where(label == 1, -price, price)[order])))
+    # A cut lies between unequal evidence, nearer to the toxic side, and no text without a speaking window reaches it.
+    cuts = np.concatenate(([max(value[0], 0.0) + 1], 0.75 * value[:-1] + 0.25 * value[1:]))
+    possible = np.concatenate(([True], (value[1:] < value[:-1]) & (cuts[1:] > 0)))
+    at = int(np.argmin(np.where(possible, wrong[:-1], np.inf)))
+    return tuple(weights.tolist()), silent, float(cuts[at])
 
 
 def train(docs: DataFrame, labels: DataFrame, per_class: int = 2000, longest: int = 1 << 20, seed: int = 29) -> ToxicityModel:

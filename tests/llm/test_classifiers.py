@@ -1,3 +1,4 @@
+import math
 import random
 import zlib
 
@@ -69,7 +70,7 @@ def _toy_corpus(seed, n):
 
 def test_scores_equal_direct_compression_of_each_window():
     model = toxicity.fit(_toy_corpus(1, 200), (900, 100))
-    params = zstandard.ZstdCompressionParameters(compression_level=1, format=zstandard.FORMAT_ZSTD1_MAGICLESS, strategy=zstandard.STRATEGY_FAST, min_match=6, target_length=1, hash_log=17, window_log=20, write_content_size=0, write_dict_id=0, write_checksum=0)
+    params = zstandard.ZstdCompressionParameters(compression_level=1, format=zstandard.FORMAT_ZSTD1_MAGICLESS, strategy=zstandard.STRATEGY_FAST, min_match=toxicity.MATCH, target_length=1, hash_log=17, window_log=20, write_content_size=0, write_dict_id=0, write_checksum=0)
     frame = b"{<[(/&%$"
     under = [zstandard.ZstdCompressor(dict_data=zstandard.ZstdCompressionDict(frame + c + frame, dict_type=zstandard.DICT_TYPE_RAWCONTENT), compression_params=params) for c in (model.ordinary, model.ordinary + model.toxic)]
     texts = [t for t, _ in _toy_corpus(2, 60)] + [b"", None, b"dimwit", ("ÄÖ, " * 90 + "x" * 300).encode()]
@@ -83,9 +84,11 @@ def test_scores_equal_direct_compression_of_each_window():
         for i in range(0, max(1, len(units) - toxicity.WIDTH + toxicity.STEP), toxicity.STEP) if units else ():
             end = min(i + toxicity.WIDTH, len(units))
             parts.append(b"".join(units[i:end]) + (units[end][:1] if end < len(units) else b" "))
-        saved = [len(under[0].compress(frame + p)) - len(under[1].compress(frame + p)) for p in parts]
-        assert (speaking, total) == (sum(d >= model.gain for d in saved), len(parts))
-        assert score == pytest.approx(model.score(speaking, total))
+        saved = {p: len(under[0].compress(frame + p)) - len(under[1].compress(frame + p)) for p in parts}
+        loud = [min(d, 7) for d in saved.values() if d >= 3]
+        assert (speaking, total) == (len(loud), len(parts))
+        evidence = sum(model.weights[d - 3] for d in loud) + model.silent * (total - len(loud))
+        assert score == pytest.approx(1 / (1 + math.exp(min(40, max(-40, model.cut - evidence)))))
     judged = [s >= 0.5 for s, _, _ in model.reader()([t for t, _ in _toy_corpus(3, 60)])]
     assert judged == [i % 2 == 1 for i in range(60)]
     assert all(s < 0.5 for s, _, _ in model.reader()([None, b"", b"...", b"rato lunker"]))
