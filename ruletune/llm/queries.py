@@ -36,7 +36,7 @@ def op5_trie_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op6_suffix_repetition(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return repetition.judge(_read(spark, sf_dir, "documents")).drop("longest_repeat")
+    return repetition.judge(_read(spark, sf_dir, "documents"))
 
 
 def op7_source_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -61,23 +61,44 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
 
 
 _OP6 = rf"""
-WITH d AS (
+WITH RECURSIVE d AS (
   SELECT row_number() OVER () AS r, doc_id, coalesce(text, '') AS t, regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+') AS w FROM documents),
-spots AS (SELECT r, w, unnest(range(1, len(w) - {repetition.WINDOW} + 2)) AS i FROM d WHERE len(w) >= {repetition.WINDOW}),
-twice AS (
-  SELECT r, i FROM (SELECT r, i, count(*) OVER (PARTITION BY r, array_to_string(w[i:i + {repetition.WINDOW - 1}], ' ')) AS n FROM spots) WHERE n > 1),
-covered AS (SELECT r, count(DISTINCT i + k) AS n FROM twice, range({repetition.WINDOW}) AS x(k) GROUP BY r),
-far AS (SELECT r, w, unnest(range(1, len(w) - {repetition.MAX_REPEAT} + 1)) AS i FROM d WHERE len(w) > {repetition.MAX_REPEAT} AND r IN (SELECT r FROM twice)),
-long AS (SELECT DISTINCT r FROM (SELECT r FROM far GROUP BY r, array_to_string(w[i:i + {repetition.MAX_REPEAT}], ' ') HAVING count(*) > 1)),
+words AS (SELECT r, generate_subscripts(w, 1) AS i, unnest(w) AS word FROM d),
+-- ranks of the runs of 2^level words among those of their document
+ranks(level, r, i, k) AS (
+  SELECT 0, r, i, dense_rank() OVER (PARTITION BY r ORDER BY word) FROM words
+  UNION ALL
+  SELECT level + 1, r, i, dense_rank() OVER (PARTITION BY r ORDER BY k, next)
+  FROM (
+    SELECT level, r, i, k, lead(k, 1 << level) OVER (PARTITION BY r ORDER BY i) AS next, max(k) OVER (PARTITION BY r) < count(*) OVER (PARTITION BY r) AS repeats FROM ranks)
+  WHERE next IS NOT NULL AND repeats),
+-- windows of 8 and of 4 words are runs of levels 3 and 2
+twice AS (SELECT r, 1 << level AS k, i FROM (SELECT r, level, i, count(*) OVER (PARTITION BY r, level, k) AS n FROM ranks WHERE 1 << level IN ({repetition.WINDOW}, {repetition.MIN_REPEAT})) WHERE n > 1),
+covered AS (SELECT r, k, count(DISTINCT i + j) AS n FROM twice, range({repetition.WINDOW}) AS x(j) WHERE j < k GROUP BY r, k),
+top AS (SELECT r, max(level) AS level FROM (SELECT r, level FROM ranks GROUP BY r, level HAVING count(*) > max(k)) GROUP BY r),
+tops AS (SELECT r, level, i, k FROM ranks JOIN top USING (r, level)),
+-- a run longer by 2^bit words is two overlapping runs of 2^level words
+grown(r, level, bit, n) AS (
+  SELECT r, level, level - 1, 1 << level FROM top
+  UNION ALL
+  SELECT g.r, g.level, g.bit - 1, g.n + CASE WHEN x.r IS NULL THEN 0 ELSE 1 << g.bit END
+  FROM grown g LEFT JOIN (
+    SELECT DISTINCT r FROM (
+      SELECT h.r FROM grown h JOIN tops a ON a.r = h.r JOIN tops b ON b.r = h.r AND b.i = a.i + h.n + (1 << h.bit) - (1 << h.level) WHERE h.bit >= 0
+      GROUP BY h.r, a.k, b.k HAVING count(*) > 1)) x ON x.r = g.r
+  WHERE g.bit >= 0),
+longest AS (SELECT r, max(n) AS n FROM grown GROUP BY r),
 lines AS (SELECT r, unnest(string_split(t, chr(10))) AS line FROM d),
 dup AS (SELECT r, sum(n - 1) AS n FROM (SELECT r, line, count(*) AS n FROM lines WHERE regexp_matches(line, '[^\x20\x09-\x0D]') GROUP BY r, line) GROUP BY r),
 base AS (
   SELECT d.r, doc_id, len(w)::BIGINT AS n_words, length(regexp_replace(t, '[\x20\x09-\x0D]', '', 'g'))::BIGINT AS word_chars,
-    length(regexp_replace(t, '[^#*$%&|<>]', '', 'g'))::BIGINT AS n_symbols, coalesce(dup.n, 0)::BIGINT AS n_dup_lines, coalesce(covered.n, 0)::BIGINT AS n_repeat_words
-  FROM d LEFT JOIN dup USING (r) LEFT JOIN covered USING (r)),
+    length(regexp_replace(t, '[^#*$%&|<>]', '', 'g'))::BIGINT AS n_symbols, coalesce(dup.n, 0)::BIGINT AS n_dup_lines, coalesce(c.n, 0)::BIGINT AS n_repeat_words,
+    coalesce(m.n, 0)::BIGINT AS n_covered_words, coalesce(longest.n, 0)::BIGINT AS longest_repeat
+  FROM d LEFT JOIN dup USING (r) LEFT JOIN longest USING (r)
+  LEFT JOIN covered c ON c.r = d.r AND c.k = {repetition.WINDOW} LEFT JOIN covered m ON m.r = d.r AND m.k = {repetition.MIN_REPEAT}),
 judged AS (SELECT *, n_words < {repetition.MIN_WORDS} OR 100 * n_repeat_words > 30 * n_words AS base_failed FROM base)
-SELECT doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed,
-  NOT base_failed AND n_repeat_words <= {repetition.MAX_COVER} * n_words AND r NOT IN (SELECT r FROM long) AS kept
+SELECT doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, n_covered_words, longest_repeat, base_failed,
+  NOT base_failed AND n_covered_words <= {repetition.MAX_COVER} * n_words AND longest_repeat <= {repetition.MAX_REPEAT} AS kept
 FROM judged
 """
 

@@ -1,6 +1,7 @@
 import hashlib
 import random
 
+import numpy as np
 import pytest
 
 from ruletune.llm import licences, repetition, token_counts, winnowing
@@ -8,41 +9,60 @@ from ruletune.llm import licences, repetition, token_counts, winnowing
 SMALL = {"▁": -20_000, "▁a": -30_000, "a": -10_000, "b": -15_000, "ab": -22_000, "▁ab": -60_000, "aab": -29_000, "ba": -24_000}
 
 
-def plain_repeats(words, window=8):
+def plain_cover(words, window):
     seen = {}
     for i in range(len(words) - window + 1):
         seen.setdefault(tuple(words[i : i + window]), []).append(i)
-    covered = {i + k for at in seen.values() if len(at) > 1 for i in at for k in range(window)}
-    longest = max((k for k in range(1, len(words)) if len({tuple(words[i : i + k]) for i in range(len(words) - k + 1)}) < len(words) - k + 1), default=0)
-    return len(covered), longest
+    return len({i + k for at in seen.values() if len(at) > 1 for i in at for k in range(window)})
+
 
+def plain_maximal(words, least):
+    found = {}
+    for size in range(least, len(words)):
+        for i in range(len(words) - size + 1):
+            found.setdefault(tuple(words[i : i + size]), []).append(i)
+    grows = lambda at, step: len({words[i + step] if 0 <= i + step < len(words) else (i,) for i in at}) == 1
+    return {run: at for run, at in found.items() if len(at) > 1 and not grows(at, -1) and not grows(at, len(run))}
 
-@pytest.mark.parametrize("seed", range(40))
+
+@pytest.mark.parametrize("seed", range(60))
 def test_suffix_array_equals_brute_force(seed):
     rng = random.Random(seed)
     words = [rng.choice("abcdefgh"[: rng.randint(1, 8)]) for _ in range(rng.randint(0, 70))]
     if seed % 3 == 0 and words:
         words += words[: rng.randint(0, len(words))]
     found = repetition.measure(" ".join(words).encode())
-    assert (found[4], found[5]) == plain_repeats(words)
+    longest = max((k for k in range(1, len(words)) if len({tuple(words[i : i + k]) for i in range(len(words) - k + 1)}) < len(words) - k + 1), default=0)
+    assert found[4:] == (plain_cover(words, 8), plain_cover(words, 4), longest)
+    for least in (1, 2, 4):
+        said = repetition.repeats(np.array([ord(w) for w in words], dtype=np.int64), least)
+        assert {tuple(words[at[0] : at[0] + n]): at for n, at in said.listed()} == plain_maximal(words, least)
 
 
 def test_base_measures():
     text = "One  #two\n\nOne  #two\nß*漢 |<\n \t\n \t\nOne  #two"
-    n_words, chars, symbols, dup, _, _ = repetition.measure(text.encode())
+    n_words, chars, symbols, dup, *_ = repetition.measure(text.encode())
     assert (n_words, chars, symbols, dup) == (8, sum(len(w) for w in text.split()), 6, 2)
-    assert repetition.measure(None) == (0, 0, 0, 0, 0, 0)
+    assert repetition.measure(None) == (0,) * 7
 
 
 def test_verdict_and_odd_rows(spark, odd_docs, no_docs):
     found = {r["doc_id"]: r for r in repetition.judge(odd_docs).collect()}
-    assert found[9]["base_failed"] and found[9]["n_repeat_words"] == 30_000 and not found[9]["kept"]
+    assert found[9]["base_failed"] and found[9]["n_repeat_words"] == 30_000 and not found[9]["kept"] and found[9]["longest_repeat"] == 29_999
     assert found[1]["n_words"] == 0 and found[1]["base_failed"]
     assert repetition.judge(odd_docs).count() == odd_docs.count() and repetition.judge(no_docs).count() == 0
-    prose = " ".join(f"w{i}" for i in range(1000))
-    twice = " ".join([*(f"w{i}" for i in range(1000)), *(f"w{i}" for i in range(120))])
-    rows = repetition.judge(spark.createDataFrame([(1, prose), (2, twice)], "doc_id long, text string")).orderBy("doc_id").collect()
-    assert rows[0]["kept"] and not rows[1]["kept"] and not rows[1]["base_failed"] and rows[1]["longest_repeat"] == 120
+    prose = [f"w{i}" for i in range(1000)]
+    short = [x for i in range(20) for x in ("as", "he", "said", "so", f"v{i}")]  # four-word repeats alone
+    texts = [prose, prose + prose[:60], prose[:300] + prose[:40], prose[:100] + prose[:12], short, prose[:80] + short[:15]]
+    rows = repetition.judge(spark.createDataFrame([(i, " ".join(t)) for i, t in enumerate(texts)], "doc_id long, text string")).orderBy("doc_id").collect()
+    assert [r["kept"] for r in rows] == [True, False, False, False, False, True]
+    assert not any(r["base_failed"] for r in rows), "the method's verdict decides where the base rule lets a document pass"
+    assert [r["longest_repeat"] for r in rows] == [0, 60, 40, 12, 4, 4] and rows[4]["n_repeat_words"] == 0 and rows[4]["n_covered_words"] == 80
+
+
+def test_verdict_decides_on_real_rows(spark, small):
+    found = repetition.judge(spark.read.parquet(f"{small}/documents.parquet")).where("NOT base_failed")
+    assert 0 < found.where("NOT kept").count() < 0.02 * found.count()
 
 
 def plain_hits(doc, items, span=13):
