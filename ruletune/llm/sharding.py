@@ -3,7 +3,9 @@
 Arrivals are appended as runs of small immutable shards.  Runs of similar size (the same tier: powers of `fanout` over the smallest)
 are merged, `fanout` or more at a time, into a run of files of about `target_bytes`.  Each append and each merge commits a new version of
 the manifest: a file that is written aside and renamed to a name that must not exist yet, so readers see the old or the new list.
-Merging reads neighbouring shards in one task (coalesce), so no row is shuffled and no hot key matters.
+Merging reads neighbouring shards in one task (coalesce), so no row is shuffled and no hot key matters.  Merged runs stay until
+`expire` lets the versions go that list them, so who reads an older version can finish.  A commit needs a file system whose rename is atomic and fails
+if the name exists (a distributed or local file system); object stores without that need one writer at a time.
 
 Null values, empty tables, repeated rows and extra columns are stored as they are; an empty arrival makes a run without rows.
 A lost executor repeats its tasks: runs count only once the manifest lists them.
@@ -20,7 +22,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.types import StructType
 
-from .shared import shared_folder
+from .shared import fresh, shared_folder
 
 ARRIVALS, FANOUT, TARGET = 8, 4, 128 << 20
 
@@ -89,12 +91,12 @@ class ShardStore:
 
     def append_all(self, docs: DataFrame, arrivals: int = ARRIVALS) -> int:
         """Rows dealt by a hash of their id into `arrivals` arrivals, written in one pass, each a run; one commit for each."""
-        batch = f"batch-{uuid.uuid4().hex}"
-        docs.withColumn("_arrival", F.pmod(F.xxhash64("doc_id"), F.lit(arrivals)).cast("int")).write.partitionBy("_arrival").parquet(f"{self.root}/{batch}")
+        batch, name = f"batch-{uuid.uuid4().hex}", fresh("_arrival", docs)
+        docs.withColumn(name, F.pmod(F.xxhash64("doc_id"), F.lit(arrivals)).cast("int")).write.partitionBy(name).parquet(f"{self.root}/{batch}")
         version, runs = self.manifest()
         for k in range(arrivals):
-            if self._fs.exists(self._path(name := f"{batch}/_arrival={k}")):
-                runs = [*runs, self._measure(name)]
+            if self._fs.exists(self._path(run := f"{batch}/{name}={k}")):
+                runs = [*runs, self._measure(run)]
                 version = self.commit(version, runs)
         return version
 
@@ -106,7 +108,7 @@ class ShardStore:
         return self.spark.read.schema(self.schema).option("recursiveFileLookup", True).parquet(*(f"{self.root}/{r.name}" for r in runs))
 
     def compact(self) -> int:
-        """Merge tiers with `fanout` or more runs until none is left; old runs go once a manifest without them is committed."""
+        """Merge tiers with `fanout` or more runs until none is left; the runs that were merged stay for readers of older versions."""
         while True:
             version, runs = self.manifest()
             tiers: dict[int, list[Run]] = {}
@@ -121,8 +123,18 @@ class ShardStore:
             made = self._measure(name)
             made = replace(made, tier=max(made.tier, group[0].tier + 1))
             self.commit(version, [*(r for r in runs if r not in group), made])
-            for old in group:
-                self._fs.delete(self._path(old.name), True)
+
+    def expire(self, keep: int = 1) -> list[int]:
+        """Let all but the newest `keep` versions go, and the runs that only they list; returns the versions that went."""
+        known = self.versions()
+        gone, stay = known[: max(0, len(known) - max(1, keep))], known[max(0, len(known) - max(1, keep)) :]
+        needed = {r.name for v in stay for r in self.manifest(v)[1]}
+        old = {r.name for v in gone for r in self.manifest(v)[1]} - needed
+        for v in gone:
+            self._fs.delete(self._path(f"manifest/v{v:08d}.json"), False)
+        for name in sorted(old):
+            self._fs.delete(self._path(name), True)
+        return gone
 
     def located(self) -> DataFrame:
         """(doc_id, run, shard, shard_bytes, tier, version) for every stored row, from the newest manifest."""
@@ -142,4 +154,5 @@ def shard(docs: DataFrame, root: str | None = None, arrivals: int = ARRIVALS, ta
     store = ShardStore(spark, root or f"{shared_folder(spark)}/shards-{uuid.uuid4().hex}", docs.schema, target_bytes, fanout)
     store.append_all(docs, arrivals)
     store.compact()
+    store.expire()  # nobody reads the versions before the merges
     return store.located()

@@ -16,9 +16,11 @@ _BLANK = re.compile(rb"[\x20\x09-\x0d]")
 
 
 def shared_folder(spark: SparkSession) -> str:
-    """The folder that driver and executors share (`spark.checkpoint.dir`); an own one only where none is set."""
+    """The folder that driver and executors share (`spark.checkpoint.dir`); an own one only in local mode and where none is set."""
     folder = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if not folder:
+        if not spark.sparkContext.master.startswith("local") or spark.sparkContext.master.startswith("local-cluster"):
+            raise ValueError("set spark.checkpoint.dir to a folder that driver and executors share")
         folder = "file://" + tempfile.mkdtemp(prefix="ruletune-")
     if spark.sparkContext.getCheckpointDir() is None:
         spark.sparkContext.setCheckpointDir(folder)
@@ -31,6 +33,14 @@ def settle(df: DataFrame) -> DataFrame:
     return df.checkpoint()
 
 
+def fresh(name: str, *frames: DataFrame) -> str:
+    """`name`, with underscores until no column of the frames has it, in any case."""
+    taken = {c.lower() for df in frames for c in df.columns}
+    while name.lower() in taken:
+        name += "_"
+    return name
+
+
 def held_out(doc_id: str = "doc_id", folds: int = 5) -> Column:
     """True where crc32 of the id as text is divisible by `folds`; a null id counts as the empty text."""
     return F.crc32(F.coalesce(F.col(doc_id).cast("string"), F.lit("")).cast("binary")) % folds == 0
