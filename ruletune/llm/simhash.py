@@ -20,9 +20,9 @@ from pyspark.sql import functions as F
 from pyspark.sql.types import LongType, StructField, StructType
 
 from ..operators.clusters import components
-from .shared import as_bytes, map_columns, settle, small_batches, word_blocks
+from .shared import as_bytes, fresh, map_columns, settle, small_batches, word_blocks
 
-SEED, MAX_BITS, SHINGLE, HOT = 42, 3, 3, 1000
+SEED, MAX_BITS, SHINGLE, HOT, TRAVEL = 42, 3, 3, 1000, 2_000_000
 _CHUNK = 1 << 15
 
 
@@ -117,17 +117,20 @@ def keep_one(docs: DataFrame, max_bits: int = MAX_BITS) -> DataFrame:
 
 
 def keep_first(docs: DataFrame, found: DataFrame, fp: Callable[[bytes | None], int]) -> DataFrame:
-    """The same from the labels (doc_id, fp, label) of all rows; `fp` makes a text's fingerprint."""
+    """The same from the labels (doc_id, fp, label) of all rows; `fp` makes a text's fingerprint.
+
+    Up to TRAVEL ids of rows to drop travel to the texts, which then stay where they are; more are joined by a shuffle.
+    """
     found = settle(found)
     best = found.groupBy("label").agg(F.min(F.struct(F.col("doc_id").isNull().alias("last"), "doc_id", "fp")).alias("k")).select("k.doc_id", "k.fp")
     shared = settle(found.groupBy("doc_id").agg(F.count("*").alias("n")).where("n > 1 OR doc_id IS NULL").select("doc_id"))
-    kept = docs.join(best.join(shared, "doc_id", "left_anti").where("doc_id IS NOT NULL").select("doc_id"), "doc_id", "left_semi")
+    dropped = settle(found.select("doc_id").where("doc_id IS NOT NULL").join(best.select("doc_id"), "doc_id", "left_anti").unionByName(shared).distinct())
+    travels = F.broadcast if dropped.count() <= TRAVEL else lambda x: x
+    kept = docs.where(F.col("doc_id").isNotNull()).join(travels(dropped), "doc_id", "left_anti").select(docs.columns)
     if not shared.limit(1).count():
         return kept
-    name = "_fp"
-    while name in docs.columns:
-        name += "_"
-    ids, keys = shared.withColumnRenamed("doc_id", "_id"), best.select(F.col("doc_id").alias("_id"), F.col("fp").alias("_key"))
-    rest = _with_fingerprint(docs.join(ids, F.col("doc_id").eqNullSafe(F.col("_id")), "left_semi"), name, fp)
-    rest = rest.join(keys, F.col("doc_id").eqNullSafe(F.col("_id")) & (F.col(name) == F.col("_key")), "left_semi").dropDuplicates(["doc_id", name])
+    name, own, key = (fresh(x, docs) for x in ("_fp", "_id", "_key"))
+    ids, keys = shared.withColumnRenamed("doc_id", own), best.join(shared, best["doc_id"].eqNullSafe(shared["doc_id"]), "left_semi").toDF(own, key)
+    rest = _with_fingerprint(docs.join(travels(ids), F.col("doc_id").eqNullSafe(F.col(own)), "left_semi"), name, fp)
+    rest = rest.join(keys, F.col("doc_id").eqNullSafe(F.col(own)) & (F.col(name) == F.col(key)), "left_semi").dropDuplicates(["doc_id", name])
     return kept.unionByName(rest.drop(name))
