@@ -13,7 +13,8 @@ def odd_docs(spark):
         (None, None, None, None, None),
     ]
     docs = spark.createDataFrame(rows, DOCS)
-    return docs.selectExpr("*", "'x' AS score", "1 AS fp", "2 AS target", "3 AS label", "4 AS size", "'y' AS held_out", "5 AS host", "6 AS _spans", "7 AS kept")
+    named = [f"concat('{n}', coalesce(doc_id, 0)) AS {n}" for n in ("_arrival", "_ID", "_key", "_fp", "_items", "_row", "_copies", "_source", "_pick", "_salt", "c0")]
+    return docs.selectExpr("*", "'x' AS score", "1 AS fp", "2 AS target", "3 AS label", "4 AS size", "'y' AS held_out", "5 AS host", "6 AS _spans", "7 AS kept", *named)
 
 
 @pytest.fixture(scope="session")

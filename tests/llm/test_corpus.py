@@ -1,4 +1,5 @@
 import hashlib
+import math
 from collections import Counter
 
 import pytest
@@ -45,7 +46,9 @@ def test_plan_and_mix_agree(spark, small):
     assert all(0 <= r["taken"] <= 2 * r["size"] for r in plan)
     for source in {r["source"] for r in plan}:
         own = [r for r in plan if r["source"] == source]
-        assert sum(r["taken"] for r in own) == pytest.approx(own[0]["target"], rel=0.35)
+        rate = own[0]["target"] / max(1, own[0]["source_size"])
+        spread = math.sqrt((rate % 1) * (1 - rate % 1) * sum(r["size"] ** 2 for r in own))
+        assert abs(sum(r["taken"] for r in own) - own[0]["target"]) <= 4 * spread + 1e-6  # four standard deviations of the sum of draws
     assert sum(r["taken"] for r in plan) == pytest.approx(1.5 * sum(r["size"] for r in plan), rel=0.08)
 
 
@@ -115,11 +118,66 @@ def test_stages_take_effect(spark, small):
 
 def test_stages_on_odd_rows(spark, odd_docs, no_docs, small):
     for docs in (odd_docs, no_docs):
+        rows = Counter(map(str, docs.collect()))
         for name, stage in corpus_pipeline.STAGES[:4]:
-            assert stage(spark, docs, small).columns == docs.columns, name
+            kept = stage(spark, docs, small)
+            assert kept.columns == docs.columns, name
+            assert set(map(str, kept.collect())) <= set(rows), name  # whole rows, columns of clashing names included
         assert corpus_pipeline.STAGES[4][1](spark, docs, small).count() == docs.count()
 
 
+def test_shards_hold_whole_rows_of_any_names(spark, odd_docs):
+    store = sharding.ShardStore(spark, f"{shared_folder(spark)}/odd", odd_docs.schema, fanout=3)
+    store.append_all(odd_docs, 5)
+    store.compact()
+    assert Counter(map(str, store.read().collect())) == Counter(map(str, odd_docs.collect()))
+
+
+def test_old_versions_are_readable_until_they_expire(spark, tiny):
+    docs = spark.read.parquet(f"{tiny}/documents.parquet")
+    store = sharding.ShardStore(spark, f"{shared_folder(spark)}/versions", docs.schema, fanout=2, base_bytes=1 << 30)
+    for part in docs.randomSplit([1.0] * 4, 5):
+        store.append(part)
+    version, runs = store.manifest()
+    store.compact()
+    assert store.read(store.manifest(version)[1]).count() == docs.count(), "a reader of the version before the merge can finish"
+    gone = store.expire()
+    assert version in gone and store.versions() == [max(gone) + 1] and store.read().count() == docs.count()
+    assert store.expire() == []
+
+
+def test_many_sources_take_the_same_targets(spark):
+    sizes = {f"s{i:03}": (i * 37) % 91 for i in range(300)} | {None: 5}
+    frame = spark.createDataFrame(list(sizes.items()), "source string, size long")
+    few, many = ({r["source"]: r["target"] for r in mixing.source_targets(frame, few=n).collect()} for n in (1000, 10))
+    assert few == many == pytest.approx(plain_targets(sizes))
+    docs = spark.createDataFrame([(i, "a b c " * (i % 7), f"s{i % 40}") for i in range(400)], "doc_id long, text string, source string")
+    assert sorted(mixing.mix(docs, few=1000).collect()) == sorted(mixing.mix(docs, few=10).collect())
+
+
+def plain_tiers(sizes, fanout, base):
+    """Sizes by tier after merging the smallest of a crowded lowest tier again and again, if a merged run has the sum of its sizes."""
+    tier = lambda n: max(0, math.floor(math.log(max(n, 1) / base, fanout)) + 1)
+    runs = [(n, tier(n)) for n in sizes]
+    while crowded := [t for t, c in sorted(Counter(t for _, t in runs).items()) if c >= fanout]:
+        group = sorted(r for r in runs if r[1] == crowded[0])[:fanout]
+        for r in group:
+            runs.remove(r)
+        runs.append((sum(n for n, _ in group), max(tier(sum(n for n, _ in group)), crowded[0] + 1)))
+    return sorted(Counter(t for _, t in runs).items())
+
+
+def test_tiers_equal_a_plain_simulation(spark, tiny):
+    docs = spark.read.parquet(f"{tiny}/documents.parquet")
+    store = sharding.ShardStore(spark, f"{shared_folder(spark)}/tiers", docs.schema, fanout=2, base_bytes=100)
+    store._measure = lambda name: sharding.Run(name, n := store.spark.read.parquet(f"{store.root}/{name}").count(), 1, max(0, math.floor(math.log(max(n, 1) / 100, 2)) + 1))
+    sizes = [7, 30, 90, 12, 40, 15]
+    for n in sizes:
+        store.append(docs.limit(n))
+    store.compact()
+    assert sorted(Counter(r.tier for r in store.manifest()[1]).items()) == plain_tiers(sizes, 2, 100)
+
+
 def test_run(spark, tiny):
     found = corpus_pipeline.run(spark, tiny)
     assert found.count() > 0 and found.where(F.col("shard").isNull()).count() == 0
