@@ -13,12 +13,12 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ..functions.similarity import FORMS, all_qgrams, numbered, once, similarity
+from ..functions.similarity import FORMS, all_qgrams, numbered, once, similarity, within_edit
 from ..plans.rules import BoundTest, MatchRule, RuleSet
 from ..sources.examples import all_pairs
 from .scoring import score_pairs
 
-_SLACK, FREQUENT = 1e-9, 10_000
+_SLACK, FREQUENT, HOT_KEY = 1e-9, 10_000, 200
 
 
 @dataclass(frozen=True)
@@ -29,6 +29,7 @@ class JoinTask:
     exact: tuple[str, ...]
     driver: BoundTest | None
     kind: str  # equi, set, edit, numeric, nested
+    edits: tuple[BoundTest, ...] = ()  # of an equi join: edit tests to look at inside it
 
 
 def plan_rule(index: int, rule: MatchRule, strategy: str = "auto") -> JoinTask:
@@ -149,6 +150,44 @@ def _numeric_pairs(left: DataFrame, right: DataFrame | None, task: JoinTask) ->
     return (joined.where("lid < rid") if right is None else joined).select("lid", "rid").distinct()
 
 
+def _keyed(df: DataFrame, exact: tuple[str, ...], extra: dict[str, Column]) -> DataFrame:
+    """rid, the exact attributes as x0, x1, ..., and more columns."""
+    return df.select("rid", *(F.col(a).alias(f"x{i}") for i, a in enumerate(exact)), *(c.alias(k) for k, c in extra.items())).dropna(subset=[f"x{i}" for i in range(len(exact))])
+
+
+def _equi_pairs(df: DataFrame, right: DataFrame | None, exact: tuple[str, ...], edits: list[BoundTest]) -> DataFrame:
+    """(lid, rid) that agree on `exact`; lengths and bounded edit distances are looked at inside the join, so that pairs which fail are never rows.
+
+    Keys with more than HOT_KEY records on the left are split: their records are dealt over parts, and the right side is repeated for each.
+    """
+    keys = [f"x{i}" for i in range(len(exact))]
+    texts = {f"e{j}": F.col(t.attr).cast("string") for j, t in enumerate(edits)}
+    a, b = _keyed(df, exact, texts), _keyed(df if right is None else right, exact, texts)
+    hot = a.groupBy(*keys).agg(F.count("*").alias("c")).where(F.col("c") > HOT_KEY).select(*keys, F.ceil(F.col("c") / F.lit(HOT_KEY)).cast("int").alias("parts"))
+    # There are at most a HOT_KEY-th as many hot keys as records; Spark picks their way from their measured size.
+    one = lambda d: d.join(hot, keys, "left").withColumn("parts", F.coalesce("parts", F.lit(1)))
+    a = one(a).withColumn("part", F.pmod(F.xxhash64("rid"), F.col("parts")).cast("int")).drop("parts").select(F.col("rid").alias("lid"), *keys, "part", *(F.col(k).alias(f"l{k}") for k in texts))
+    b = one(b).withColumn("part", F.explode(F.sequence(F.lit(0), F.col("parts") - 1))).drop("parts")
+    if edits:  # few bytes, much work: the records must not be gathered in as few tasks as their bytes suggest
+        spark = df.sparkSession
+        a = a.repartition(max(int(spark.conf.get("spark.sql.shuffle.partitions")), 2 * spark.sparkContext.defaultParallelism), *keys, "part")
+    near = F.col("lid") < F.col("rid") if right is None else F.lit(True)
+    for k, t in zip(texts, edits, strict=True):
+        n, m = F.length(f"l{k}"), F.length(k)
+        near &= (F.abs(n - m) <= F.greatest(n, m) * F.lit(1 - t.theta) + F.lit(_SLACK)) & within_edit(F.col(f"l{k}"), F.col(k), t.theta)
+    return a.alias("a").join(b.alias("b"), [*keys, "part"]).where(near).select("lid", "rid")
+
+
+def _prefix_estimate(df: DataFrame, task: JoinTask) -> int:
+    """Candidates of an edit driver's gram prefixes: the sum of c (c - 1) / 2 over exact keys and grams, times a prefix's share."""
+    theta, keys = task.driver.theta, [f"x{i}" for i in range(len(task.exact))]
+    rows = _keyed(df, task.exact, {"s": F.col(task.driver.attr).cast("string")}).where("length(s) >= 2")
+    grams = once(rows, "g", all_qgrams(F.col("s"), 2)).select(*keys, F.explode("g").alias("g"), F.length("s").alias("n"))
+    counts = grams.groupBy(*keys, "g").agg(F.count("*").alias("c"))
+    total = counts.agg(F.sum(F.col("c") * (F.col("c") - 1) / 2)).first()[0] or 0
+    return int(total * min(1.0, 2 * (1 - theta)))  # the share of a text's grams that its prefix has
+
+
 def candidate_pairs(df: DataFrame, task: JoinTask, right: DataFrame | None = None, max_pairs: int = 5_000_000) -> DataFrame:
     """(lid, rid) that may match; no match of the rule is missing."""
     if task.kind == "set":
@@ -158,10 +197,7 @@ def candidate_pairs(df: DataFrame, task: JoinTask, right: DataFrame | None = Non
     if task.kind == "numeric":
         return _numeric_pairs(df, right, task)
     if task.kind == "equi":
-        keys = [f"x{i}" for i in range(len(task.exact))]
-        side = lambda d: d.select("rid", *(F.col(a).alias(k) for a, k in zip(task.exact, keys, strict=True)))
-        joined = side(df).withColumnRenamed("rid", "lid").join(side(df if right is None else right), keys)
-        return (joined.where("lid < rid") if right is None else joined).select("lid", "rid").distinct()
+        return _equi_pairs(df, right, task.exact, list(task.edits))
     if right is None:
         return all_pairs(df, max_pairs)
     if df.count() * right.count() > max_pairs:
@@ -169,6 +205,10 @@ def candidate_pairs(df: DataFrame, task: JoinTask, right: DataFrame | None = Non
     return df.select(F.col("rid").alias("lid")).crossJoin(right.select("rid"))
 
 
+def _edits(rule: MatchRule) -> tuple[BoundTest, ...]:
+    return tuple(t for t in rule.tests if similarity(t.fn).kind == "edit" and t.theta > 0)
+
+
 def estimated_pairs(df: DataFrame, attrs: list[str]) -> int:
     """Candidates that exact keys leave: the sum of c (c - 1) / 2 over their values."""
     if not attrs:
@@ -217,7 +257,7 @@ def passing_pairs(df: DataFrame, index: int, rule: MatchRule, right: DataFrame |
 def match(df: DataFrame, rules: RuleSet, strategy: str = "auto", right: DataFrame | None = None, missing: str = "fail", max_pairs: int = 5_000_000) -> DataFrame:
     """(lid, rid, rules): the pairs that match, and the numbers of the rules that hold for them.
 
-    `auto` drives a rule by its exact keys alone if they leave few candidates, else with a filter too.  With a policy that lets null
+    `auto` drives a rule by its exact keys alone if they leave few candidates, or fewer than the filter's keys would, else with a filter too.  With a policy that lets null
     scores pass, records are parted by what they lack (`passing_pairs`), whatever the strategy, unless it is `nested`.
     """
     rules.check(df)
@@ -226,8 +266,10 @@ def match(df: DataFrame, rules: RuleSet, strategy: str = "auto", right: DataFram
     few = 50 * max(1, df.count()) if strategy == "auto" else 0
     for i, rule in enumerate(rules.rules):
         task = plan_rule(i, rule, strategy)
-        if strategy == "auto" and task.exact and task.driver and estimated_pairs(df, list(task.exact)) <= few:
-            task = JoinTask(i, task.exact, None, "equi")
+        if strategy == "auto" and task.exact and task.driver:
+            equal = estimated_pairs(df, list(task.exact))
+            if equal <= few or task.kind == "edit" and not passes and equal <= _prefix_estimate(df, task):
+                task = JoinTask(i, task.exact, None, "equi", () if passes else _edits(rule))
         one = RuleSet((rule,))
         near = passing_pairs(df, i, rule, right, missing == "pass", max_pairs) if passes else candidate_pairs(df, task, right, max_pairs)
         pairs = score_pairs(near, df, one, right).where(one.predicate(missing)).select("lid", "rid", F.lit(i).alias("rule"))
