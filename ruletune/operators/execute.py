@@ -18,7 +18,7 @@ from ..plans.rules import BoundTest, MatchRule, RuleSet
 from ..sources.examples import all_pairs
 from .scoring import score_pairs
 
-_SLACK, FREQUENT, HOT_KEY = 1e-9, 10_000, 200
+_SLACK, FREQUENT, HOT_KEY, SLOTS = 1e-9, 10_000, 200, 512
 
 
 @dataclass(frozen=True)
@@ -66,9 +66,14 @@ def _ordered(rows: DataFrame) -> DataFrame:
     exploded = rows.select(F.explode("toks").alias("t")).groupBy("t").agg(F.count("*").alias("c"))
     total = F.broadcast(exploded.agg(F.sum("c").alias("total")))
     often = exploded.crossJoin(total).where(F.col("c") * FREQUENT >= F.col("total")).where("c > 1")
-    table = often.agg(F.map_from_entries(F.collect_list(F.struct("t", "c"))).alias("often"))
+    # A look-up in a map reads it from its start, so the table is an array of small maps by hash.
+    slot = lambda t: F.pmod(F.xxhash64(t), F.lit(SLOTS)).cast("int")
+    dealt = often.groupBy(slot(F.col("t")).alias("s")).agg(F.map_from_entries(F.collect_list(F.struct("t", "c"))).alias("m"))
+    none = F.map_from_arrays(F.array().cast("array<string>"), F.array().cast("array<bigint>"))
+    maps = dealt.agg(F.map_from_entries(F.collect_list(F.struct("s", "m"))).alias("by"))
+    table = maps.select(F.transform(F.sequence(F.lit(0), F.lit(SLOTS - 1)), lambda i: F.coalesce(F.element_at("by", i.cast("int")), none)).alias("often"))
     # Each record's tokens are looked up and sorted once, before slices read them.
-    ranked = F.transform("toks", lambda t: F.struct(F.coalesce(F.element_at("often", t), F.lit(0)).alias("c"), F.xxhash64(t).alias("h"), t.alias("t")))
+    ranked = F.transform("toks", lambda t: F.struct(F.coalesce(F.element_at(F.get("often", slot(t)), t), F.lit(0)).alias("c"), F.xxhash64(t).alias("h"), t.alias("t")))
     return once(rows.crossJoin(F.broadcast(table)), "sorted", F.transform(F.array_sort(ranked), lambda x: x["t"])).drop("often", "toks").withColumnRenamed("sorted", "toks")
 
 

@@ -147,8 +147,8 @@ def neighbours(name: str, block: list[str], k: int, seed: str, buckets: int) ->
 
 _EID = "pos AS (SELECT a.rid AS lid, b.rid AS rid FROM rel a JOIN rel b ON a.eid = b.eid AND a.rid < b.rid)"
 _COPIES = r"""
-dw AS (SELECT doc_id AS rid, list_filter(regexp_split_to_array(lower(text), '\s+'), lambda t: t <> '') AS w FROM documents),
-sh AS (SELECT rid, unnest(list_distinct(list_filter(list_transform(range(1, len(w) - 3), lambda i: md5(array_to_string(w[i:i + 4], ' '))), lambda x: x[1] = '0'))) AS d FROM dw WHERE len(w) >= 5),
+dw AS (SELECT doc_id AS rid, list_filter(regexp_split_to_array(lower(text), '\s+'), lambda t: t <> '') AS w FROM documents WHERE text IS NOT NULL),
+sh AS (SELECT rid, unnest(list_distinct(CASE WHEN len(w) < 5 THEN [md5(array_to_string(w, ' '))] ELSE list_transform(list_zip(w, w[2:], w[3:], w[4:], w[5:])[1:len(w) - 4], lambda x: md5(concat_ws(' ', x[1], x[2], x[3], x[4], x[5]))) END)) AS d FROM dw),
 shn AS (SELECT rid, count(*) AS n FROM sh GROUP BY rid),
 pos AS (
   SELECT x.lid, x.rid FROM (SELECT a.rid AS lid, b.rid AS rid, count(*) AS c FROM sh a JOIN sh b ON a.d = b.d AND a.rid < b.rid GROUP BY 1, 2) x
@@ -253,14 +253,15 @@ n AS (SELECT p.lid, p.a, q.a AS b, p.x, q.x AS y FROM p JOIN p q ON q.lid = p.li
 
 def _examples() -> dict[str, str]:
     blocked = "bl AS (SELECT a.rid AS lid, b.rid AS rid FROM rel a JOIN rel b ON a.brand = b.brand AND a.size = b.size AND a.rid < b.rid)"
-    rare = f"tk AS (SELECT rid, unnest({tok('title')}) AS t FROM rel), ra AS (SELECT t FROM tk GROUP BY t HAVING count(*) BETWEEN 2 AND 20), si AS (SELECT rid, t FROM tk JOIN ra USING (t))"
+    canopy = [*matched(_PARTS, parse_rules("title jac_tok >= 0.6")), "ca AS (SELECT DISTINCT lid, rid FROM mt)"]
     check = "SELECT count(*) AS n, 0::BIGINT AS n_null, count(*) FILTER (lid = rid) AS n_self, count(*) FILTER (lid > rid) AS n_flipped, (SELECT count(*) FROM (SELECT lid, rid FROM ex GROUP BY ALL HAVING count(*) > 1)) AS n_duplicate, (SELECT count(*) FROM (SELECT lid, rid FROM ex GROUP BY ALL HAVING count(DISTINCT label) > 1)) AS n_both, count(*) FILTER (lid NOT IN (SELECT rid FROM rel) OR rid NOT IN (SELECT rid FROM rel)) AS n_unknown FROM ex"
     return {
         "dirty_parts": sql([_PARTS], "SELECT * FROM rel"), "dirty_people": sql([_PEOPLE], "SELECT * FROM rel"), "docs_keys": sql([_DOCS], "SELECT * FROM rel"),
         "pairs_positive": sql([_PARTS, _EID], "SELECT lid, rid FROM pos"),
         "pairs_blocked": sql([_PARTS, _EID, blocked], "SELECT (SELECT count(*) FROM bl) AS n_pairs, (SELECT count(*) FROM pos) AS n_pos, (SELECT count(*) FROM pos JOIN bl USING (lid, rid)) AS n_kept"),
         "pairs_sampled": sql([_PARTS, _EID, blocked], "SELECT lid, rid FROM bl WHERE (lid * 7919 + rid * 104729) % 5 < 2 AND (lid, rid) NOT IN (SELECT (lid, rid) FROM pos)"),
-        "pairs_canopy": sql([_PARTS, rare], "SELECT DISTINCT a.rid AS lid, b.rid AS rid FROM si a JOIN si b ON a.t = b.t AND a.rid < b.rid"),
+        "pairs_canopy": sql(canopy, "SELECT lid, rid FROM ca"),
+        "canopy_recall": sql([*canopy, _EID], "SELECT (SELECT count(*) FROM ca) AS n_pairs, (SELECT count(*) FROM pos) AS n_pos, (SELECT count(*) FROM pos JOIN ca USING (lid, rid)) AS n_kept"),
         "pairs_copied_documents": sql([_COPIES], "SELECT lid, rid FROM pos"),
         **{f"{d}_examples": sql(pairs(d), "SELECT lid, rid, label FROM ex") for d in RULES},
         "examples_check": sql(pairs("parts"), check),

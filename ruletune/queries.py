@@ -32,7 +32,7 @@ DOCS_RULES = parse_rules("""
     tail ~ {edit,gram2} & n_chars ~ {num_rel}
 """)
 RULES = {"parts": PARTS_RULES, "people": PEOPLE_RULES, "docs": DOCS_RULES}
-EXAMPLES = {"parts": examples.parts, "people": examples.people, "docs": lambda s, d: examples.documents(s, d, examples.sampled_copies)}  # as their SQL has it
+EXAMPLES = {"parts": examples.parts, "people": examples.people, "docs": examples.documents}
 
 #: Bound rules that the matching queries run.
 PARTS_BOUND = parse_rules("model edit >= 0.75 & brand =\n title edit >= 0.7 & size =")
@@ -176,6 +176,10 @@ def _examples() -> dict[str, Query]:
         df, pairs = examples.parts(s, d)
         return examples.check_examples(pairs, df)
 
+    def canopy_recall(s: SparkSession, d: str) -> DataFrame:
+        df = dirty.dirty_parts(s, d)
+        return examples.blocking_recall(examples.canopy_pairs(df, "title"), examples.positive_pairs(df))
+
     def folds(s: SparkSession, d: str) -> DataFrame:
         return examples.parts(s, d)[1].groupBy(examples.fold_of(5).alias("fold"), "label").agg(F.count("*").alias("n"))
 
@@ -187,8 +191,8 @@ def _examples() -> dict[str, Query]:
         "pairs_blocked": blocked,
         "pairs_sampled": sampled,
         "pairs_canopy": lambda s, d: examples.canopy_pairs(dirty.dirty_parts(s, d), "title"),
-        "pairs_copied_documents": examples.sampled_copies,
-        "pairs_copied_documents_whole": examples.copied_documents,
+        "canopy_recall": canopy_recall,
+        "pairs_copied_documents": examples.copied_documents,
         "parts_examples": lambda s, d: examples.parts(s, d)[1],
         "people_examples": lambda s, d: examples.people(s, d)[1],
         "docs_examples": lambda s, d: EXAMPLES["docs"](s, d)[1],
@@ -329,11 +333,7 @@ def _experiments() -> dict[str, Query]:
 
     def cv(names: list[str], data: str = "parts", ks: tuple[int, ...] = (2, 5)) -> Query:
         def run(s: SparkSession, d: str) -> DataFrame:
-            if data == "docs":  # no SQL binds it to the sampled truth
-                df, pairs = examples.documents(s, d)
-                scores = tables.settled(evaluate.scored(df, pairs, DOCS_RULES))
-            else:
-                scores = settled_scores(s, d, data, True)
+            scores = settled_scores(s, d, data, True)
             return evaluate.fold_average(evaluate.cross_validate(scores, RULES[data], names, list(ks), data))
 
         return run

@@ -2,12 +2,10 @@
 
 from __future__ import annotations
 
-from collections.abc import Callable
-
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..functions.similarity import once, tok
+from ..functions.similarity import once
 from ..operators.relational import neighbour_pairs
 from .dirty import digest, dirty_parts, dirty_people, docs_keys
 from .tables import load, settled
@@ -41,12 +39,12 @@ def blocking_recall(pairs: DataFrame, positives: DataFrame) -> DataFrame:
     return kept.agg(F.count("*").alias("n_pos"), F.count("kept").alias("n_kept")).crossJoin(F.broadcast(pairs.agg(F.count("*").alias("n_pairs")))).select("n_pairs", "n_pos", "n_kept")
 
 
-def canopy_pairs(df: DataFrame, attr: str, max_df: int | None = 20) -> DataFrame:
-    """(lid, rid) that share a token which at most `max_df` records have: overlapping loose blocks without a frequent one; None: any shared token."""
-    tokens = df.select("rid", F.explode(tok(F.col(attr))).alias("t"))
-    rare = tokens.groupBy("t").agg(F.count("*").alias("n")).where(F.col("n") > 1 if max_df is None else F.col("n").between(2, max_df)).select("t")
-    side = tokens.join(rare, "t")
-    return side.withColumnRenamed("rid", "lid").join(side, "t").where("lid < rid").select("lid", "rid").distinct()
+def canopy_pairs(df: DataFrame, attr: str, loose: float = 0.6) -> DataFrame:
+    """(lid, rid) within the loose bound of the cheap similarity, token Jaccard: overlapping blocks, by the prefix join, which loses no pair and drops no token."""
+    from ..operators.execute import match
+    from ..plans.rules import BoundTest, MatchRule, RuleSet
+
+    return match(df, RuleSet((MatchRule((BoundTest(attr, "jac_tok", loose),)),))).select("lid", "rid")
 
 
 def sample_negatives(pairs: DataFrame, positives: DataFrame, keep: int, modulus: int) -> DataFrame:
@@ -110,19 +108,6 @@ def _five_words(spark: SparkSession, sf_dir: str) -> DataFrame:
     return docs.withColumn("every", F.transform("w", lambda x, i: F.md5(F.concat_ws(" ", x, *(F.get("w", i + j) for j in range(1, 5))).cast("binary"))))
 
 
-def sampled_copies(spark: SparkSession, sf_dir: str, share: float = 0.5) -> DataFrame:
-    """(lid, rid) of documents whose sampled five-word shingles (one of 16, by digest) have a Jaccard similarity of `share` or more.
-
-    The truth of the queries whose SQL is written on this sample; `copied_documents` is the whole one.
-    """
-    docs = _five_words(spark, sf_dir)
-    shingles = F.slice("every", F.lit(1), F.greatest(F.lit(1), F.size("w") - 4))
-    kept = once(docs.where(F.size("w") >= 5), "s", F.array_distinct(F.filter(shingles, lambda d: F.substring(d, 1, 1) == "0"))).select("rid", "s")
-    sized = kept.select("rid", F.size("s").alias("n"), F.explode("s").alias("d"))
-    shared = sized.select(F.col("rid").alias("lid"), F.col("n").alias("m"), "d").join(sized, "d").where("lid < rid").groupBy("lid", "rid", "n", "m").agg(F.count("*").alias("c"))
-    return shared.where(F.col("c") >= F.lit(share) * (F.col("n") + F.col("m") - F.col("c"))).select("lid", "rid")
-
-
 def copied_documents(spark: SparkSession, sf_dir: str, share: float = 0.5) -> DataFrame:
     """(lid, rid) of documents whose sets of all five-word shingles have a Jaccard similarity of `share` or more.
 
@@ -147,8 +132,8 @@ def copied_documents(spark: SparkSession, sf_dir: str, share: float = 0.5) -> Da
     return both.where("a < b OR x < y").select(F.least("x", "y").alias("lid"), F.greatest("x", "y").alias("rid"))
 
 
-def documents(spark: SparkSession, sf_dir: str, copies: Callable[[SparkSession, str], DataFrame] = copied_documents) -> tuple[DataFrame, DataFrame]:
+def documents(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame]:
     """The document keys and their examples: negatives are neighbours of one language, and of one language and length class."""
     df = docs_keys(spark, sf_dir)
     near = neighbour_pairs(df, [F.col("lang")], 3, "la", buckets=16).union(neighbour_pairs(df, [F.col("lang"), F.floor(F.log2(F.col("n_chars") + 1) * 2)], 3, "le", buckets=1))
-    return df, label(copies(spark, sf_dir), near)
+    return df, label(copied_documents(spark, sf_dir), near)

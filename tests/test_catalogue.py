@@ -5,7 +5,7 @@ from ruletune import oracles, queries
 from against_sql import differences
 
 SOME = [
-    "wx_kept", "wx_buckets", "sim_combined_parts", "sim_vec_embeddings", "dirty_parts", "dirty_people", "people_examples", "pairs_copied_documents", "people_buckets", "people_function_fast", "parts_signature", "search_exhaustive",
+    "wx_kept", "wx_buckets", "sim_combined_parts", "sim_vec_embeddings", "dirty_parts", "dirty_people", "people_examples", "pairs_copied_documents", "docs_examples", "pairs_canopy", "canopy_recall", "people_buckets", "people_function_fast", "parts_signature", "search_exhaustive",
     "cv_all_exact", "match_rules_people", "match_prefix_cosine", "match_edit_join", "match_votes", "match_missing_pass", "match_clusters", "match_cross_source", "audit_cube", "audit_pivot", "theta_asof", "within_interval",
     "stream_match", "stream_dedup", "stream_interval_pairs", "stream_windows_sliding", "stream_windows_session",
 ]

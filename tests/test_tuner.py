@@ -326,9 +326,12 @@ def test_copied_documents_equal_brute_force(spark, tmp_path):
 
 
 def test_canopies_of_frequent_tokens(spark):
-    df = spark.createDataFrame([(i, f"often w{i}") for i in range(30)], "rid long, title string")
-    assert examples.canopy_pairs(df, "title").count() == 0
-    assert examples.canopy_pairs(df, "title", None).count() == 30 * 29 // 2
+    titles = [f"often usual {'rare' if i % 3 else 'seldom'} w{i % 7}" for i in range(60)]
+    df = spark.createDataFrame(list(enumerate(titles)), "rid long, title string")
+    sets = [set(t.split()) for t in titles]
+    expected = {(i, j) for i in range(60) for j in range(i + 1, 60) if len(sets[i] & sets[j]) >= 0.6 * len(sets[i] | sets[j])}
+    found = [tuple(r) for r in examples.canopy_pairs(df, "title").collect()]
+    assert set(found) == expected and len(found) == len(expected) > 20
 
 
 def test_example_checks(spark):
