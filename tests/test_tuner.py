@@ -365,3 +365,29 @@ def test_elimination_plan_is_distributed(spark, tiny):
 
 def test_log_of_brute_force_size():
     assert math.log10(50**12) == pytest.approx(12 * math.log10(50)) and np.isfinite(math.log10(50**12))
+
+
+def test_packed_prefixes_and_slices_lose_no_pair(spark):
+    import random
+
+    import numpy as np
+
+    from ruletune.operators import setjoin
+
+    rng, share = random.Random(8), 0.5
+    base = [[rng.getrandbits(64) for _ in range(n)] for n in (1, 2, 7, 40, 41, 90, 300)]
+    sets = [np.array(sorted(set(b[: len(b) - k] + [rng.getrandbits(64) for _ in range(k)])), dtype=np.uint64).view(np.int64) for b in base for k in range(0, len(b), max(1, len(b) // 9))]
+    prints = np.arange(len(sets))
+    rows = setjoin.pack(prints, sets, share, setjoin.Order(np.array(base[3][:5], dtype=np.uint64).view(np.int64)), 6)
+    packed = spark.createDataFrame(list(zip(*rows, strict=True)), setjoin.PACKED)
+    met = {}
+    for r in setjoin.shared_hashes(packed).collect():
+        met.setdefault(r["t"], []).append(r)
+    least = lambda n, m: share / (1 + share) * (n + m) - 1e-9
+    near = {(x["fp"], y["fp"]) for found in met.values() for x in found for y in found if x["fp"] < y["fp"] and min(x["n"] - x["at"], y["n"] - y["at"]) >= least(x["n"], y["n"])}
+    whole = [set(s.tolist()) for s in sets]
+    alike = {(i, j) for i in range(len(sets)) for j in range(i + 1, len(sets)) if len(whole[i] & whole[j]) >= share * len(whole[i] | whole[j]) and whole[i] != whole[j]}
+    assert len(alike) >= 20 and alike <= near
+    cut = [set(setjoin.slice_of(s, share).tolist()) for s in sets]
+    assert all(len(cut[i] & cut[j]) + min(len(whole[i]) - len(cut[i]), len(whole[j]) - len(cut[j])) >= least(len(whole[i]), len(whole[j])) for i, j in alike)
+    assert sum(len(x) for row in rows[1:] for x in row) < 24 * sum(len(s) for s in sets)
