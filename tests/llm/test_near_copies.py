@@ -128,3 +128,19 @@ def test_kept_copies_on_odd_rows(spark, odd_docs, no_docs):
     assert kept.columns == odd_docs.columns
     ids = Counter(r["doc_id"] for r in kept.collect())
     assert ids[6] == 1 and ids[1] == 1 and ids[2] == 0 and ids[None] == 1 and copies.keep_one(no_docs).count() == 0
+
+
+def test_near_copies_come_through_fingerprints(spark, tiny):
+    docs = spark.read.parquet(f"{tiny}/documents.parquet")
+    rows = copies.prints(docs)
+    texts = {r["doc_id"]: r["text"] for r in docs.collect()}
+    found = {r["doc_id"]: r for r in rows.collect()}
+    assert all(r["sim"] % 2**64 == simhash.fingerprint((texts[i] or "").encode(), 5) for i, r in found.items())
+    sims = {}
+    for r in found.values():
+        sims.setdefault(r["sim"] % 2**64, set()).add(r["fp"])
+    near = lambda a, b: bin(a ^ b).count("1") <= 3
+    chief = {s: min(f) for s, f in sims.items()}
+    expected = {tuple(sorted(p)) for s, f in sims.items() for p in [(chief[s], x) for x in f] if p[0] != p[1]}
+    expected |= {tuple(sorted((chief[a], chief[b]))) for a in sims for b in sims if a < b and near(a, b) and chief[a] != chief[b]}
+    assert {(r["a"], r["b"]) for r in copies.print_pairs(rows).collect()} == expected
