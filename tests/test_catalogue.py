@@ -25,3 +25,19 @@ def test_driver_contract(spark, tiny):
 
     assert set(entry.oracle_sql()) <= set(entry.queries())
     assert {"tid", "fn", "theta", "f"} <= set(entry.entry(spark).columns)
+
+
+@pytest.mark.parametrize("name", ["udtf_candidate_rows", *(f"wx_{x}" for x in ("candidates", "prune_function_naive", "prune_threshold", "prune_threshold_naive", "quality_f", "quality_linear", "scores", "skyline"))])
+def test_elimination_steps_read_the_given_tables(spark, tiny, tmp_path, name):
+    assert differences(queries.queries()[name](spark, tiny), oracles.oracle_sql()[name], tiny) == []
+    with pytest.raises(Exception, match="PATH_NOT_FOUND"):
+        queries.queries()[name](spark, str(tmp_path)).collect()
+
+
+def test_dearest_orders_among_ties_and_nulls(spark, tiny, tmp_path):
+    spark.createDataFrame([(1,), (2,), (3,)], "c_custkey long").write.parquet(str(tmp_path / "customer.parquet"))
+    rows = [(k, 1, float(k % 7)) for k in range(1, 60)] + [(100, 2, None), (101, 2, 3.0)]
+    spark.createDataFrame(rows, "o_orderkey long, o_custkey long, o_totalprice double").repartition(5).write.parquet(str(tmp_path / "orders.parquet"))
+    found = queries.queries()["lateral_top_orders"](spark, str(tmp_path))
+    assert sorted(map(tuple, found.collect())) == [(1, 6), (1, 13), (2, 100), (2, 101)]
+    assert "Window" not in found._jdf.queryExecution().optimizedPlan().toString()
