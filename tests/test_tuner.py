@@ -391,3 +391,12 @@ def test_packed_prefixes_and_slices_lose_no_pair(spark):
     cut = [set(setjoin.slice_of(s, share).tolist()) for s in sets]
     assert all(len(cut[i] & cut[j]) + min(len(whole[i]) - len(cut[i]), len(whole[j]) - len(cut[j])) >= least(len(whole[i]), len(whole[j])) for i, j in alike)
     assert sum(len(x) for row in rows[1:] for x in row) < 24 * sum(len(s) for s in sets)
+
+
+@pytest.mark.parametrize("name", ["parts_scores", "hardest_negatives_topk", "match_equi", "lost_pairs_except"])
+def test_records_are_not_broadcast_by_the_size_of_their_file(spark, tiny, name):
+    import re
+
+    plan = queries.queries()[name](spark, tiny)._jdf.queryExecution().optimizedPlan().toString()
+    joins = re.findall(r"Join Inner, \(+(?:rid|lid|eid|x0)#.*", plan)
+    assert joins and all("strategy=merge" in j for j in joins), joins
