@@ -297,6 +297,30 @@ def test_missing_values_need_no_nested_loop(spark, missing):
         assert got(max_pairs=10) == whole and len(whole) > 100
 
 
+@pytest.mark.parametrize("theta", [0.5, 0.6, 0.75, 0.83, 0.9])
+def test_short_texts_of_common_grams_meet_by_deletions(spark, theta):
+    rng = random.Random(3)
+    syllable = lambda: rng.choice(["ka", "lo", "ko", "la"])
+    rows = [(i, "".join(syllable() for _ in range(rng.randint(1, 8))) + rng.choice(["", "x"]), rng.choice(["p", None])) for i in range(150)] + [(900, "", "p"), (901, "k", "p"), (902, None, "p")]
+    df = spark.createDataFrame(rows, "rid long, name string, code string").persist()
+    for rules in (parse_rules(f"name edit >= {theta}"), parse_rules(f"name edit >= {theta} & code =")):
+        for right in (None, df.where("rid % 3 = 0")):
+            got = lambda s: sorted(map(str, execute.match(df, rules, s, right=right).collect()))  # noqa: B023, E731
+            assert got("edit") == got("nested")
+    task = execute.plan_rule(0, parse_rules("name edit >= 0.9").rules[0], "edit")
+    assert execute.candidate_pairs(df, task).count() < 100  # by grams 537
+
+
+def test_a_rule_holds_for_given_pairs(spark, tiny):
+    df = queries.dirty.dirty_parts(spark, tiny)
+    model, title = parse_rules("model edit >= 0.75 & brand ="), parse_rules("title edit >= 0.7 & size =")
+    given = execute.match(df, model).select("lid", "rid")
+    assert sorted(execute.holding(given, df, title).collect()) == sorted(given.join(execute.match(df, title), ["lid", "rid"]).select("lid", "rid").collect())
+    # The many pairs of one size are not made for the two results.
+    for name in ("lost_pairs_except", "agreed_pairs_intersect"):
+        assert "levenshtein(e0" not in (plan := queries.queries()[name](spark, tiny)._jdf.queryExecution().optimizedPlan().toString()) and "size" in plan
+
+
 def test_two_relations(spark):
     left = spark.createDataFrame([(1, "ab cd", "x"), (2, "zz", "x")], "rid long, name string, code string")
     right = spark.createDataFrame([(1, "cd ab", "x"), (7, "ab ef", "y")], "rid long, name string, code string")
