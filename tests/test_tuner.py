@@ -267,6 +267,19 @@ def test_blow_up_and_refusals(spark):
         examples.all_pairs(spark.range(100).withColumnRenamed("id", "rid"), 50)
 
 
+def test_one_test_of_many_scores_needs_no_candidates_on_the_driver(spark, monkeypatch):
+    rng = random.Random(11)
+    rows = [(i, i + 1, rng.random() < 0.4, rng.choice([None, rng.random(), 0.5, 0.9]), rng.random()) for i in range(400)]
+    scores = spark.createDataFrame(rows, "lid long, rid long, label boolean, s__name__edit double, s__name__gram2 double")
+    for text in ("name ~ {edit,gram2}", "name ~ {edit} in [0.2,0.8]"):
+        for what in (objective.FMeasure(), objective.LinearGain(0.5)):
+            small = model.fit_scores(scores, parse_rules(text), what)[1]
+            with monkeypatch.context() as m:
+                m.setattr(model, "eliminate", None)
+                large = model.fit_scores(scores, parse_rules(text), what, local_rows=50)[1]
+            assert large.assignment == small.assignment and abs(large.value - small.value) < 1e-12
+
+
 # --- joins ---
 
 
