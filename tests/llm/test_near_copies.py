@@ -5,6 +5,7 @@ import xxhash
 from pyspark.sql import functions as F
 
 from ruletune.llm import copies, simhash
+from ruletune.operators import clusters
 
 
 def plain_fingerprint(text):
@@ -77,6 +78,19 @@ def test_chain_of_components(spark):
     assert set(label.values()) == {0, 1000} and len(label) == 203
 
 
+def test_few_links_are_contracted_without_rounds_of_shuffles(spark, monkeypatch):
+    rng, steps, settled = random.Random(3), [], clusters.settled
+    monkeypatch.setattr(clusters, "settled", lambda df: steps.append(1) or settled(df))
+    for n in (0, 60):
+        pairs = sorted({tuple(sorted(rng.sample(range(-50, 50), 2))) for _ in range(n)})
+        links = spark.createDataFrame(pairs, "a long, b long")
+        few = sorted(map(tuple, clusters.components(links).collect()))
+        assert len(steps) == 1
+        assert few == sorted(map(tuple, clusters.components(links, local=-1).collect())) and len(steps) > 2
+        assert dict(few) == {k: v for k, v in plain_components(range(-50, 50), lambda a, b: (a, b) in pairs).items() if any(k in p for p in pairs)}
+        steps.clear()
+
+
 def test_odd_rows(spark, odd_docs, no_docs):
     rows = simhash.near_duplicates(odd_docs).collect()
     assert len(rows) == odd_docs.count()
