@@ -297,6 +297,18 @@ def test_filter_joins_equal_nested_loop(spark, theta):
     assert sorted(map(str, execute.match(df, rules, "numeric").collect())) == sorted(map(str, execute.match(df, rules, "nested").collect()))
 
 
+@pytest.mark.parametrize("fn", ["jac_tok", "cos_tok", "dice_tok"])
+def test_texts_of_common_tokens_are_no_candidates(spark, fn):
+    rng = random.Random(6)
+    texts = [" ".join(rng.sample([f"w{j}" for j in range(60)], 30)) for _ in range(120)]
+    texts += [" ".join(t.split()[2:] + ["other", "words"]) for t in texts[:10]] + ["", " "]
+    df = spark.createDataFrame(list(enumerate(texts)), "rid long, name string").persist()
+    rule = MatchRule((BoundTest("name", fn, 0.8),))
+    near = {tuple(r) for r in execute.candidate_pairs(df, execute.plan_rule(0, rule, "set")).collect()}
+    alike = {(r["lid"], r["rid"]) for r in execute.match(df, RuleSet((rule,)), "nested").collect()}
+    assert len(alike) > 10 and alike <= near and len(near) < 100
+
+
 @pytest.mark.parametrize("missing", ["pass", "drop_test", "constant"])
 def test_missing_values_need_no_nested_loop(spark, missing):
     rng = random.Random(8)
