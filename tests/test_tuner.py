@@ -449,3 +449,20 @@ def test_records_are_not_broadcast_by_the_size_of_their_file(spark, tiny, name):
     plan = queries.queries()[name](spark, tiny)._jdf.queryExecution().optimizedPlan().toString()
     joins = re.findall(r"Join Inner, \(+(?:rid|lid|eid|x0)#.*", plan)
     assert joins and all("strategy=merge" in j for j in joins), joins
+
+
+@pytest.mark.parametrize("name", ["cv_climb"])
+def test_stored_scores_come_from_merge_joins(spark, tiny, name, monkeypatch):
+    import re
+
+    class Stored(Exception):
+        pass
+
+    def stored(df):
+        raise Stored(df._jdf.queryExecution().optimizedPlan().toString())
+
+    monkeypatch.setattr(tables, "settled", stored)
+    with pytest.raises(Stored) as told:
+        queries.queries()[name](spark, tiny)
+    joins = re.findall(r"Join Inner, .*", str(told.value))
+    assert joins and all("strategy=merge" in j for j in joins), joins
