@@ -451,7 +451,7 @@ def test_records_are_not_broadcast_by_the_size_of_their_file(spark, tiny, name):
     assert joins and all("strategy=merge" in j for j in joins), joins
 
 
-@pytest.mark.parametrize("name", ["cv_climb", "parts_prune_report"])
+@pytest.mark.parametrize("name", ["cv_climb", "cv_greedy", "parts_prune_report"])
 def test_stored_scores_come_from_merge_joins(spark, tiny, name, monkeypatch):
     import re
 
