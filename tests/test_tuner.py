@@ -132,6 +132,35 @@ def test_fast_equals_naive_equals_skyline(spark, seed):
         assert {(tid, fn, x) for tid, by_fn in kept.items() for fn, thetas in by_fn.items() for x in thetas} == fast
 
 
+def most_rows(frame):
+    """The most rows that one node of the plan gave when the frame was collected."""
+
+    def walk(node):
+        name = node.getClass().getSimpleName()
+        if name == "AdaptiveSparkPlanExec":
+            return walk(node.executedPlan())
+        if name.endswith("QueryStageExec"):
+            return walk(node.plan())
+        own = node.metrics().get("numOutputRows")
+        return max([own.get().value() if own.isDefined() else 0, *(walk(node.children().apply(i)) for i in range(node.children().size()))])
+
+    frame.collect()
+    return walk(frame._jdf.queryExecution().executedPlan())
+
+
+def many_pairs(spark):
+    """2000 pairs over 20 scores of each function, and their candidates."""
+    rows = [(i, i + 1, i * 7 % 13 < 6, i % 20 / 20, i * i % 20 / 20, i // 3 % 20 / 20) for i in range(2000)]
+    scores = spark.createDataFrame(rows, "lid long, rid long, label boolean, s__x__edit double, s__x__gram2 double, s__x__jac_tok double")
+    tests = [OpenTest("t", "x", FNAMES, 0.0, 1.0)]
+    return scores, tests, candidates.candidate_tests(scores, tests).localCheckpoint()
+
+
+def test_plain_threshold_elimination_has_no_row_for_two_thresholds_and_a_pair(spark):
+    scores, tests, cands = many_pairs(spark)
+    assert most_rows(prune.threshold_naive(scores, tests, cands)) <= 3 * 2000
+
+
 @pytest.mark.parametrize("labels", ["none positive", "none negative", "none"])
 def test_elimination_without_positives_or_negatives(spark, labels):
     rows = [] if labels == "none" else [(i, i + 9, labels == "none negative", i / 5, 1 - i / 5, None) for i in range(5)]
