@@ -161,6 +161,12 @@ def test_plain_threshold_elimination_has_no_row_for_two_thresholds_and_a_pair(sp
     assert most_rows(prune.threshold_naive(scores, tests, cands)) <= 3 * 2000
 
 
+@pytest.mark.parametrize("step", [prune.dominance_skyline])
+def test_plain_elimination_has_no_row_for_two_candidates_and_a_pair(spark, step):
+    scores, tests, cands = many_pairs(spark)
+    assert most_rows(step(scores, tests, cands)) <= 9 * 2000
+
+
 @pytest.mark.parametrize("labels", ["none positive", "none negative", "none"])
 def test_elimination_without_positives_or_negatives(spark, labels):
     rows = [] if labels == "none" else [(i, i + 9, labels == "none negative", i / 5, 1 - i / 5, None) for i in range(5)]
