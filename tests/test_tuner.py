@@ -149,8 +149,8 @@ def most_rows(frame):
 
 
 def many_pairs(spark):
-    """2000 pairs over 20 scores of each function, and their candidates."""
-    rows = [(i, i + 1, i * 7 % 13 < 6, i % 20 / 20, i * i % 20 / 20, i // 3 % 20 / 20) for i in range(2000)]
+    """2000 pairs over 20 scores of each function, two of them of positives alone, and their candidates."""
+    rows = [(i, i + 1, i * 7 % 13 < 6 or i % 20 in (3, 4), i % 20 / 20, i * i % 20 / 20, i // 3 % 20 / 20) for i in range(2000)]
     scores = spark.createDataFrame(rows, "lid long, rid long, label boolean, s__x__edit double, s__x__gram2 double, s__x__jac_tok double")
     tests = [OpenTest("t", "x", FNAMES, 0.0, 1.0)]
     return scores, tests, candidates.candidate_tests(scores, tests).localCheckpoint()
@@ -161,7 +161,7 @@ def test_plain_threshold_elimination_has_no_row_for_two_thresholds_and_a_pair(sp
     assert most_rows(prune.threshold_naive(scores, tests, cands)) <= 3 * 2000
 
 
-@pytest.mark.parametrize("step", [prune.dominance_skyline])
+@pytest.mark.parametrize("step", [prune.function_naive, prune.dominance_skyline])
 def test_plain_elimination_has_no_row_for_two_candidates_and_a_pair(spark, step):
     scores, tests, cands = many_pairs(spark)
     assert most_rows(step(scores, tests, cands)) <= 9 * 2000
@@ -477,6 +477,20 @@ def test_packed_prefixes_and_slices_lose_no_pair(spark):
     assert sum(len(x) for row in rows[1:] for x in row) < 24 * sum(len(s) for s in sets)
 
 
+def test_equi_strategy_looks_at_edits_inside_the_join(spark):
+    """One key: no row for each two of its records; texts of no, one and repeated characters among them."""
+    rng = random.Random(5)
+    texts = ["", "a", "aaaa", "aaab", "é", "ée", *("".join(rng.choices("abcdef0123", k=rng.randint(6, 9))) for _ in range(294))]
+    texts += [x[:2] + x[3:] for x in texts[6:60]]
+    df = spark.createDataFrame([(i, x, "k", 7) for i, x in enumerate(texts)] + [(900, None, "k", 7), (901, "a", None, 7)], "rid long, model string, brand string, size int")
+    rules = parse_rules("model edit >= 0.6 & brand = & size =")
+    found = execute.match(df, rules, "equi")
+    rows = most_rows(found)
+    got = {(r["lid"], r["rid"]) for r in found.collect()}
+    assert got == {(r["lid"], r["rid"]) for r in execute.match(df, rules, "nested").collect()} and len(got) > 50
+    assert rows <= 4 * len(texts) + len(got)
+
+
 @pytest.mark.parametrize("name", ["parts_scores", "hardest_negatives_topk", "match_equi", "lost_pairs_except"])
 def test_records_are_not_broadcast_by_the_size_of_their_file(spark, tiny, name):
     import re
